@@ -1,0 +1 @@
+"""Attribute masks and column helpers."""

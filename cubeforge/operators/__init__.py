@@ -1,0 +1 @@
+"""Sizing, costing, building, routing and refreshing of cubes."""

@@ -1,0 +1 @@
+"""Streaming refresh of cubes and streaming workload mining."""
