@@ -22,6 +22,13 @@ SIZES = PRINTED | FILLED
 PATHS = [[tuple(h if i == p else 0 for i in range(3)) for h in (1, 2, 3)] for p in range(3)]
 
 
+def size(node: tuple[int, ...]) -> int:
+    """The listed size; a node without one is as large as the largest listed node below it, which keeps sizes monotone."""
+    if node not in SIZES:
+        return max(s for n, s in SIZES.items() if CoordinateLattice().derives(n, node))
+    return SIZES[node]
+
+
 def state(kind: str = "count") -> State:
     bases = [n for path in PATHS for n in path]
-    return State(CoordinateLattice(), SIZES.__getitem__, [(b, 1) for b in bases], frozenset(bases), kind)
+    return State(CoordinateLattice(), size, [(b, 1) for b in bases], frozenset(bases), kind)

@@ -85,7 +85,7 @@ def sizes(spark: SparkSession, sf_dir: str, nodes: list[int], method: str = "exa
     wanted = sorted(set().union(*map(set, attrs.values())))
     flat = flatten(spark, sf_dir, wanted)
     if method == "sketch":
-        row = flat.agg(*[F.approx_count_distinct(F.struct(*["d_" + a for a in attrs[n]]), 0.01).alias(f"n{i}") for i, n in enumerate(nodes)]).first()
+        row = flat.agg(*[F.hll_sketch_estimate(F.hll_sketch_agg(F.xxhash64(*["d_" + a for a in attrs[n]]), 14)).alias(f"n{i}") for i, n in enumerate(nodes)]).first()
         return {n: row[f"n{i}"] for i, n in enumerate(nodes)}
     # An exact count needs every cell once: (node, key text), counted after a map-side distinct.
     parts = [F.struct(F.lit(i).alias("i"), F.to_json(F.array(*[F.col("d_" + a).cast("string") for a in attrs[n]])).alias("k")) for i, n in enumerate(nodes)]
