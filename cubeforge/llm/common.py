@@ -38,3 +38,26 @@ def crc_bucket(doc_id: Column, modulus: int) -> Column:
 def partitions_for(spark: SparkSession, rows: int, per_partition: int) -> int:
     """So many partitions that each holds a bounded number of rows, never fewer than the session asks for."""
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // per_partition), 1)
+
+
+def components(edges: DataFrame, label: str) -> DataFrame:
+    """(id, component_id) of each node of the undirected edges (a, b), by alternating star contractions.
+
+    Each round is one table in the shared folder, so no lineage grows and nothing is collected; the rounds needed
+    grow with the logarithm of the longest chain. Null ends and loops are ignored.
+    """
+    e = stored(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u > v").distinct(), label)
+    while True:
+        both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
+        large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u > v").distinct()
+        low = large.groupBy("u").agg(F.min("v").alias("m"))
+        small = large.join(low, "u")
+        small = small.select(F.col("v").alias("u"), F.col("m").alias("v")).where("u > v").unionByName(low.select("u", F.col("m").alias("v"))).distinct()
+        new = stored(small, label)
+        mark = lambda d: d.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
+        if mark(new) == mark(e):
+            break
+        e = new
+    ends = e.select(F.col("u").alias("id"), F.col("v").alias("component_id"))
+    return ends.unionByName(ends.select(F.col("component_id").alias("id"), "component_id").distinct())
