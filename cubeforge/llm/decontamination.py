@@ -75,14 +75,14 @@ def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return c.select("doc_id", "n_words", "n_hit", F.size("item_list").cast("long").alias("n_items"), F.sha2(F.array_join("item_list", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
 
 
-_W = "list_filter(string_split_regex(translate(coalesce(text, ''), '" + UPPER + "', '" + LOWER + r"'), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), x -> x <> '')"
+_W = "list_filter(string_split_regex(translate(coalesce(text, ''), '" + UPPER + "', '" + LOWER + r"'), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x <> '')"
 SQL = f"""
 with i as (select item_id, {_W} as w from benchmark), g as (
   select distinct item_id, least(len(w), 10) as k, array_to_string(w[p : p + least(len(w), 10) - 1], ' ') as gram
   from (select item_id, w, unnest(range(1, len(w) - least(len(w), 10) + 2)) as p from i where len(w) > 0)),
 d as (select doc_id, {_W} as w from documents), k as (select distinct k from g),
 h as (select doc_id, p, x.k, g.item_id from (select doc_id, k.k, unnest(range(1, len(w) - k.k + 2)) as p,
-  unnest(list_transform(range(1, len(w) - k.k + 2), p -> array_to_string(w[p : p + k.k - 1], ' '))) as gram from d, k where len(w) >= k.k) x
+  unnest(list_transform(range(1, len(w) - k.k + 2), lambda p: array_to_string(w[p : p + k.k - 1], ' '))) as gram from d, k where len(w) >= k.k) x
   join g on g.k = x.k and g.gram = x.gram),
 n as (select doc_id, count(distinct q) as n_hit from (select doc_id, unnest(range(p, p + k)) as q from h) group by 1),
 m as (select doc_id, count(*) as n_items, string_agg(item_id, ',' order by item_id) as items from (select distinct doc_id, cast(item_id as varchar) as item_id from h) group by 1)

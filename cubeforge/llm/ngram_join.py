@@ -24,8 +24,8 @@ from cubeforge.llm.common import components, stored, table
 FRAGMENTS = 8
 
 
-def shingle_sets(docs: DataFrame, n: int = 5) -> DataFrame:
-    """(doc_id, n_shingles, s1, s2, shingles) with a signature of 128 bits of each set."""
+def shingle_sets(docs: DataFrame, n: int = 5, key: str = "doc_id") -> DataFrame:
+    """(key, n_shingles, s1, s2, shingles) with a signature of 128 bits of each set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in ts.slices(batches):
@@ -36,10 +36,10 @@ def shingle_sets(docs: DataFrame, n: int = 5) -> DataFrame:
             s2 = np.array([int(ts.mix(s ^ ts.U(0x9E3779B97F4A7C15)).sum()) for s in sets], dtype=np.uint64)
             flat = ts.signed(np.concatenate(sets)) if len(sets) else np.zeros(0, np.int64)
             lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32)), pa.array(flat))
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(size), pa.array(ts.signed(s1)), pa.array(ts.signed(s2)), lists], ["doc_id", "n_shingles", "s1", "s2", "shingles"])
+            yield pa.RecordBatch.from_arrays([part.column(key), pa.array(size), pa.array(ts.signed(s1)), pa.array(ts.signed(s2)), lists], [key, "n_shingles", "s1", "s2", "shingles"])
 
-    rows = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, n_shingles long, s1 long, s2 long, shingles array<long>")
+    rows = docs.select(docs[key], docs["text"].cast("string").alias("text"))
+    return rows.mapInArrow(run, f"{key} {rows.schema[key].dataType.simpleString()}, n_shingles long, s1 long, s2 long, shingles array<long>")
 
 
 def links(reps: DataFrame, percent: int = 80) -> DataFrame:

@@ -1,13 +1,17 @@
 """Registered queries of the corpus operators and their SQL."""
 
-from cubeforge.llm import decontamination, ngram_join, token_counts
+from cubeforge.llm import curve_search, decontamination, mixing, ngram_join, substring_dedup, token_counts, toxicity
 
 
 def queries() -> dict:
     return {
+        "op1_substring_dedup": substring_dedup.op1_substring_dedup,
         "op2_token_counts": token_counts.op2_token_counts,
+        "op4_curve_search": curve_search.op4_curve_search,
+        "op5_toxicity": toxicity.op5_toxicity,
         "op6_ngram_join": ngram_join.op6_ngram_join,
         "op7_decontamination": decontamination.op7_decontamination,
+        "op8_mixing": mixing.op8_mixing,
     }
 
 
