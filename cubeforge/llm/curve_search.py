@@ -87,8 +87,10 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20) -> DataFrame:
             for at in range(0, len(p), BLOCK):
                 now = p.iloc[at : at + BLOCK]
                 both = now if last is None else pd.concat([last, now])
-                ids, v, asks = both["vec_id"].to_numpy(), np.stack(both["v"].to_numpy()), both["asks"].to_numpy()
                 last = now
+                # One vector is in a block once for each curve that the block spans.
+                both = both.drop_duplicates("vec_id")
+                ids, v, asks = both["vec_id"].to_numpy(), np.stack(both["v"].to_numpy()), both["asks"].to_numpy()
                 if not asks.any():
                     continue
                 score = v[asks] @ v.T
