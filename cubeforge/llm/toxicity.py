@@ -1,7 +1,7 @@
 """Toxicity by the nearest labelled examples: exact TF-IDF cosine over a block-max inverted index.
 
 At most `MAX_EXAMPLES` labelled documents are learned from, those with the smallest hash of their id, so that the index
-is bounded. Terms are the words that the examples' labels depend on (chi-square of at least `MIN_CHI`). Examples are
+is bounded. Terms are words, beginnings of words and marks of repetition that the examples' labels depend on (in `MIN_DF` examples or more, half of them toxic, chi-square of at least `MIN_CHI`). Examples are
 numbered in blocks; a block is scored only if the sum of its terms' maxima can still reach the nearest `K`, so the
 neighbours are exact. Votes are weighted by cosine and calibrated by a logistic curve fitted on each example's own
 neighbours, itself left out. A text without such a term has the share of toxic examples among those without one.
@@ -21,12 +21,23 @@ from pyspark.sql import functions as F
 
 from cubeforge.llm.common import crc_bucket, table
 
-MAX_EXAMPLES, MIN_CHI, K, BLOCK = 20_000, 15.0, 15, 64
+MAX_EXAMPLES, MIN_CHI, MIN_DF, K, BLOCK = 20_000, 15.0, 5, 15, 64
 _WORD = re.compile(r"[^\W\d_]+")
 
 
 def terms(text: str | None) -> Counter:
-    return Counter(_WORD.findall((text or "").lower()))
+    """Words, their beginnings of five and seven letters, and marks for what occurs at least twice or four times."""
+    bag = Counter(_WORD.findall((text or "").lower()))
+    for w, c in list(bag.items()):
+        for n in (5, 7):
+            if len(w) > n:
+                bag["^" + w[:n]] += c
+    for w, c in list(bag.items()):
+        if c >= 2:
+            bag[w + " 2"] = 1
+        if c >= 4:
+            bag[w + " 4"] = 1
+    return bag
 
 
 class Index:
@@ -44,7 +55,7 @@ class Index:
         self.idf = {}
         for t, d in df.items():
             a, span = pos[t], d * (n - d) * toxic * (n - toxic)
-            if span and a * n > d * toxic and n * (a * n - d * toxic) ** 2 / span >= MIN_CHI:
+            if span and d >= MIN_DF and 2 * a >= d and a * n > d * toxic and n * (a * n - d * toxic) ** 2 / span >= MIN_CHI:
                 self.idf[t] = float(np.log((n + 1) / (d + 1)) + 1)
         rows: dict[str, list] = {t: [] for t in self.idf}
         bare = []
