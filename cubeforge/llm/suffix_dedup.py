@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from cubeforge.llm import textscan as ts
 from cubeforge.llm.common import stored, table
 
-PIECE, SHARD_BYTES = 32, 8 << 20
+PIECE, SHARD_BYTES = 32, 2 << 20
 
 
 def anchor_runs(raw: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
