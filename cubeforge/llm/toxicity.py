@@ -19,7 +19,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cubeforge.llm.common import crc_bucket, table
+from cubeforge.llm.common import crc_bucket, stored, table
 
 MAX_EXAMPLES, MIN_CHI, MIN_DF, K, BLOCK = 20_000, 15.0, 5, 15, 64
 _WORD = re.compile(r"[^\W\d_]+")
@@ -133,7 +133,18 @@ def learn(docs: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLES)
             counted = [terms(t) for t in p["text"]]
             yield pd.DataFrame({"doc_id": p["doc_id"], "toxic": p["toxic"], "w": [list(c) for c in counted], "c": [list(c.values()) for c in counted]})
 
-    rows = kept.mapInPandas(bags, "doc_id long, toxic int, w array<string>, c array<int>").collect()
+    full = stored(kept.mapInPandas(bags, "doc_id long, toxic int, w array<string>, c array<int>"), "examples")
+    n, toxic = full.agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
+    df = full.select("toxic", F.explode("w").alias("w")).groupBy("w").agg(F.count("*").alias("d"), F.sum("toxic").alias("a"))
+    # Only terms that the index may choose leave the executors; the index applies the same test again.
+    use = {r["w"] for r in df.where((F.col("d") >= MIN_DF) & (2 * F.col("a") >= F.col("d")) & (F.col("a") * n > F.col("d") * toxic)).select("w").collect()}
+
+    def chosen(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for p in parts:
+            at = [[i for i, x in enumerate(w) if x in use] for w in p["w"]]
+            yield p.assign(w=[[w[i] for i in k] for w, k in zip(p["w"], at, strict=True)], c=[[int(c[i]) for i in k] for c, k in zip(p["c"], at, strict=True)])
+
+    rows = full.mapInPandas(chosen, full.schema).collect()
     rows.sort(key=lambda r: (r["doc_id"], r["toxic"]))
     return Index([Counter(dict(zip(r["w"], r["c"], strict=True))) for r in rows], [int(r["toxic"]) for r in rows]), [r["doc_id"] for r in rows]
 
