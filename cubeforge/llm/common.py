@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -40,6 +42,30 @@ def partitions_for(spark: SparkSession, rows: int, per_partition: int) -> int:
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // per_partition), 1)
 
 
+FILTER_BITS = 1 << 26
+
+
+def filter_place(key: Column) -> Column:
+    return F.pmod(F.xxhash64(key), F.lit(FILTER_BITS))
+
+
+def key_filter(keys: Column, rows: DataFrame) -> np.ndarray:
+    """A bitmap of a fixed 8 MB, whatever the input's size, with the places of all keys; it lets through too much, never too little.
+
+    A scan that tests it before a join moves few rows while the keys are few; a full bitmap leaves the join as it was.
+    """
+    place = filter_place(keys) + 1
+    parts = rows.select(place.alias("p")).groupBy(F.bitmap_bucket_number("p").alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("p")).alias("bits"))
+    out = np.zeros(FILTER_BITS // 8, np.uint8)
+    for r in parts.toLocalIterator():
+        out[(r["k"] - 1) * 4096 : r["k"] * 4096] = np.frombuffer(r["bits"], np.uint8)
+    return out
+
+
+def may_hold(bitmap: np.ndarray, place: np.ndarray) -> np.ndarray:
+    return (bitmap[place >> 3] >> (place & 7).astype(np.uint8)) & 1 > 0
+
+
 def components(edges: DataFrame, label: str) -> DataFrame:
     """(id, component_id) of each node of the undirected edges (a, b), by alternating star contractions.
 
@@ -61,3 +87,44 @@ def components(edges: DataFrame, label: str) -> DataFrame:
         e = new
     ends = e.select(F.col("u").alias("id"), F.col("v").alias("component_id"))
     return ends.unionByName(ends.select(F.col("component_id").alias("id"), "component_id").distinct())
+
+
+def clusters(blocks: DataFrame, verify: Callable[[DataFrame], DataFrame], label: str, percent: int = 80, rounds: int = 3) -> DataFrame:
+    """(id, component_id) of the exact components of all links between ids (long) that share a block `h` of (id, n, h).
+
+    `verify` keeps the true links (a, b) of candidate pairs (a, b); `n` is a set's size, used to leave out pairs that are
+    too unequal. A block's members meet one pivot of it first. What the links found so far hold together needs no further
+    pair: a large group of near copies costs about one pair for each member. Pairs of a block in different components
+    are left; while they are many, further pivots are tried, and at last each of them is verified, so that no link
+    between components is missed.
+    """
+    blocks = stored(blocks, f"{label}-blocks")
+    pivots = blocks.groupBy("h").agg(F.min("id").alias("p"), F.count("*").alias("c")).where("c > 1").select("h", "p")
+    shared = stored(blocks.join(pivots, "h"), f"{label}-shared")
+    links = stored(verify(stored(shared.where("id <> p").select(F.col("p").alias("a"), F.col("id").alias("b")).distinct(), f"{label}-pairs")), f"{label}-links")
+    found = components(links, label)
+    for turn in range(1, rounds + 1):
+        named = shared.join(found, "id", "left").select("h", "id", "n", F.coalesce("component_id", "id").alias("c"))
+        mixed = named.groupBy("h").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("h")
+        mixed = stored(named.join(mixed, "h"), f"{label}-mixed")
+        rows = mixed.count()
+        if not rows:
+            break
+        each = mixed.groupBy("h", "c").agg(F.count("*").cast("double").alias("k"))
+        left = each.groupBy("h").agg(F.sum("k").alias("k"), F.sum(F.col("k") * F.col("k")).alias("kk")).agg(F.sum(F.col("k") * F.col("k") - F.col("kk"))).first()[0] / 2
+        last = turn == rounds or left <= 4 * rows
+        a, b = mixed.alias("a"), mixed.alias("b")
+        if last:
+            near = (F.col("a.h") == F.col("b.h")) & (F.col("a.c") < F.col("b.c")) & (100 * F.col("a.n") >= percent * F.col("b.n")) & (100 * F.col("b.n") >= percent * F.col("a.n"))
+            pairs = a.join(b, near).select(F.col("a.id").alias("a"), F.col("b.id").alias("b")).distinct()
+        else:
+            order = F.xxhash64("id", F.lit(turn))
+            pivot = mixed.groupBy("h").agg(F.min_by("id", order).alias("p"), F.min_by("c", order).alias("pc"))
+            pairs = mixed.join(pivot, "h").where("c <> pc").select(F.col("p").alias("a"), F.col("id").alias("b")).distinct()
+        fresh = stored(verify(stored(pairs, f"{label}-pairs")), f"{label}-links")
+        if not fresh.isEmpty():
+            links = links.unionByName(fresh)
+            found = components(links, label)
+        if last:
+            break
+    return found

@@ -1,9 +1,11 @@
 """Similarity join of documents on word-shingle sets by vertical partitioning of the global shingle order.
 
-Equal sets collapse into one representative. Shingles are ordered from rare to frequent; a shingle of one document
-only can match nothing, so that only shared ones move on, and two sets can be similar only where the rare prefixes
-of their shared shingles meet. Each set is cut into `FRAGMENTS` parts of the order; a pair's partial overlaps are
-counted in each part on its own and summed. Links are contracted into components by star contractions.
+Equal sets collapse into one representative. Shingles are ordered from rare to frequent by the occurrences, over all
+documents, of one of `BUCKETS` hash buckets (a histogram of fixed size, so that it may be broadcast), then by hash. Two
+sets can be similar only where the rare prefixes of this order meet. The order is cut into `FRAGMENTS` parts of equal
+occurrences; a pair's partial overlaps are counted in each part on its own and summed. Before, the sizes of `CELLS` hash
+cells of both sets bound the overlap from above, which settles most candidates without moving their sets. Links are contracted into
+components while candidates are searched, which spares the pairs within a group of near copies.
 
 Documents without words have an empty set, no links and themselves as component. A repeated row gives a repeated
 result. Null ids take no part in links. An empty table gives an empty result.
@@ -19,9 +21,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cubeforge.llm import textscan as ts
-from cubeforge.llm.common import components, stored, table
+from cubeforge.llm.common import clusters, filter_place, key_filter, may_hold, stored, table
 
 FRAGMENTS = 8
+BUCKETS = 1 << 18
+CELLS = 256
 
 
 def shingle_sets(docs: DataFrame, n: int = 5, key: str = "doc_id") -> DataFrame:
@@ -42,39 +46,120 @@ def shingle_sets(docs: DataFrame, n: int = 5, key: str = "doc_id") -> DataFrame:
     return rows.mapInArrow(run, f"{key} {rows.schema[key].dataType.simpleString()}, n_shingles long, s1 long, s2 long, shingles array<long>")
 
 
-def links(reps: DataFrame, percent: int = 80) -> DataFrame:
-    """(a, b): pairs of representatives (rep, n, shingles) whose sets are similar enough."""
-    flat = reps.select("rep", "n", F.explode("shingles").alias("h"))
-    shared = flat.groupBy("h").agg(F.count("*").alias("df")).where("df > 1")
-    fragment = F.pmod(F.shiftrightunsigned("h", 32), F.lit(FRAGMENTS)).cast("int")
-    own = stored(flat.join(shared, "h").groupBy("rep", "n").agg(F.array_sort(F.collect_list(F.struct("df", "h"))).alias("o")), "shared")
-    need = F.expr(f"cast(ceil({percent} * n / 100.0) as int)")
-    take = (F.col("n") - need + 1 - (F.col("n") - F.size("o"))).cast("int")
-    prefix = own.select("rep", "n", F.explode(F.slice("o", F.lit(1), F.greatest(take, F.lit(0)))).alias("t")).select("rep", "n", "t.h")
-    a, b = prefix.alias("a"), prefix.alias("b")
-    near = (F.col("a.h") == F.col("b.h")) & (F.col("a.rep") < F.col("b.rep")) & (100 * F.col("a.n") >= percent * F.col("b.n")) & (100 * F.col("b.n") >= percent * F.col("a.n"))
-    pairs = stored(a.join(b, near).select(F.col("a.rep").alias("a"), F.col("b.rep").alias("b"), F.col("a.n").alias("na"), F.col("b.n").alias("nb")).distinct(), "candidates")
-    parts = own.select("rep", F.explode("o").alias("t")).select("rep", "t.h").groupBy("rep", fragment.alias("f")).agg(F.collect_list("h").alias("seg"))
-    left = pairs.join(parts.select(F.col("rep").alias("a"), "f", F.col("seg").alias("sa")), "a")
-    partial = left.join(parts.select(F.col("rep").alias("b"), "f", F.col("seg").alias("sb")), ["b", "f"])
-    partial = partial.select("a", "b", "na", "nb", F.size(F.array_intersect("sa", "sb")).cast("long").alias("c"))
-    both = partial.groupBy("a", "b", "na", "nb").agg(F.sum("c").alias("c"))
-    return both.where(100 * F.col("c") >= percent * (F.col("na") + F.col("nb") - F.col("c"))).select("a", "b")
+def occurrences(sets: DataFrame) -> np.ndarray:
+    """How many sets' shingles fall into each bucket; at most `BUCKETS` numbers for each task and on the driver."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        n = np.zeros(BUCKETS, np.int64)
+        for batch in batches:
+            flat = np.asarray(batch.column("shingles").flatten()).view(np.uint64)
+            n += np.bincount((flat % ts.U(BUCKETS)).astype(np.int64), minlength=BUCKETS)
+        some = np.flatnonzero(n)
+        for at in range(0, len(some), 10_000):
+            k = some[at : at + 10_000]
+            yield pa.RecordBatch.from_arrays([pa.array(k.astype(np.int32)), pa.array(n[k])], ["bucket", "n"])
+
+    found = sets.select("shingles").mapInArrow(run, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toPandas()
+    out = np.zeros(BUCKETS, np.int64)
+    out[found["bucket"].to_numpy(int)] = found["n"].to_numpy()
+    return out
+
+
+def _lists(batches: Iterator[pa.RecordBatch], step: int = 2000) -> Iterator[tuple]:
+    """(ids, sizes, shingles, number of the row of each shingle) of some rows at a time."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, step):
+            part = batch.slice(at, step)
+            sizes = np.asarray(part.column("shingles").value_lengths()).astype(np.int64)
+            flat = np.asarray(part.column("shingles").flatten()).view(np.uint64)
+            yield np.asarray(part.column("id")), sizes, flat, np.repeat(np.arange(len(sizes)), sizes)
+
+
+def linked(own: DataFrame, kinds: DataFrame, counts: np.ndarray, percent: int = 80) -> DataFrame:
+    """(id, component_id) for those sets `own` (id long, shingles) that are listed in `kinds` (id), one of each kind."""
+    by_count = np.argsort(counts, kind="stable")
+    rank = np.empty(BUCKETS, np.uint32)
+    rank[by_count] = np.arange(BUCKETS, dtype=np.uint32)
+    part_of = np.empty(BUCKETS, np.int32)
+    part_of[by_count] = np.minimum((np.cumsum(counts[by_count]) - counts[by_count]) * FRAGMENTS // max(int(counts.sum()), 1), FRAGMENTS - 1)
+    shared = own.sparkSession.sparkContext.broadcast((rank, part_of))
+
+    def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rank, _ = shared.value
+        for ids, n, flat, row in _lists(batches):
+            order = np.lexsort((flat, rank[(flat % ts.U(BUCKETS)).astype(np.int64)], row))
+            place = np.arange(len(flat)) - np.repeat(np.cumsum(n) - n, n)
+            first = place <= (n + (percent * n) // -100)[row]
+            h, who = flat[order][first], row[first]
+            yield pa.RecordBatch.from_arrays([pa.array(ids[who]), pa.array(n[who]), pa.array(ts.signed(h))], ["id", "n", "h"])
+
+    def wanted_only(batches: Iterator[pa.RecordBatch], bitmap: np.ndarray) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(may_hold(bitmap, np.asarray(batch.column("place")))))
+
+    def verify(pairs: DataFrame) -> DataFrame:
+        return exact(stored(close(pairs), "close"))
+
+    def ends(pairs: DataFrame):
+        """The broadcast filter of the ids in pairs."""
+        both = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
+        return own.sparkSession.sparkContext.broadcast(key_filter(F.col("id"), both))
+
+    placed = own.select("id", "shingles", filter_place(F.col("id")).alias("place"))
+
+    def close(pairs: DataFrame) -> DataFrame:
+        """Pairs whose overlap may be large enough by the sizes of their cells."""
+        bitmap = ends(pairs)
+
+        def cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for ids, n, flat, row in _lists(wanted_only(batches, bitmap.value)):
+                sizes = np.bincount(row * CELLS + (flat >> ts.U(56)).astype(np.int64), minlength=len(ids) * CELLS).astype(np.int32)
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, len(sizes) + 1, CELLS, dtype=np.int32)), pa.array(sizes))
+                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(n), lists], ["id", "n", "cells"])
+
+        sizes = stored(placed.mapInArrow(cells, "id long, n long, cells array<int>"), "cells")
+        both = pairs.join(sizes.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("cells").alias("ca")), "a")
+        both = both.join(sizes.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("cells").alias("cb")), "b")
+        most = F.expr("aggregate(zip_with(ca, cb, (x, y) -> least(x, y)), 0L, (s, x) -> s + x)")
+        return both.where(100 * most >= percent * (F.col("na") + F.col("nb") - most)).select("a", "b")
+
+    def exact(pairs: DataFrame) -> DataFrame:
+        bitmap = ends(pairs)
+
+        def fragments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            _, part_of = shared.value
+            for ids, n, flat, row in _lists(wanted_only(batches, bitmap.value)):
+                cell = row * FRAGMENTS + part_of[(flat % ts.U(BUCKETS)).astype(np.int64)]
+                order = np.argsort(cell, kind="stable")
+                cells, start = np.unique(cell[order], return_index=True)
+                lists = pa.ListArray.from_arrays(pa.array(np.append(start, len(flat)).astype(np.int32)), pa.array(ts.signed(flat[order])))
+                who = cells // FRAGMENTS
+                yield pa.RecordBatch.from_arrays([pa.array(ids[who]), pa.array(n[who]), pa.array((cells % FRAGMENTS).astype(np.int32)), lists], ["id", "n", "f", "seg"])
+
+        parts = stored(placed.mapInArrow(fragments, "id long, n long, f int, seg array<long>"), "fragments")
+        left = pairs.join(parts.select(F.col("id").alias("a"), F.col("n").alias("na"), "f", F.col("seg").alias("sa")), "a")
+        right = parts.select(F.col("id").alias("b"), F.col("n").alias("nb"), "f", F.col("seg").alias("sb"))
+        both = left.join(right, ["b", "f"]).where(f"100 * na >= {percent} * nb and 100 * nb >= {percent} * na")
+        partial = both.select("a", "b", "na", "nb", F.size(F.array_intersect("sa", "sb")).cast("long").alias("c"))
+        total = partial.groupBy("a", "b", "na", "nb").agg(F.sum("c").alias("c"))
+        return total.where(100 * F.col("c") >= percent * (F.col("na") + F.col("nb") - F.col("c"))).select("a", "b")
+
+    # Copies leave after the prefixes are cut, so that whole sets are never moved for it.
+    blocks = own.mapInArrow(prefixes, "id long, n long, h long").join(kinds.select("id"), "id", "left_semi")
+    return clusters(blocks, verify, "ngram", percent)
 
 
 def classes(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame:
     """(doc_id, n_shingles, component_id) for each row of `docs`."""
-    sets = stored(shingle_sets(docs, n), "sets")
+    sets = stored(shingle_sets(docs, n).withColumn("id", F.monotonically_increasing_id()), "sets")
     full = sets.where("n_shingles > 0 and doc_id is not null")
-    reps = full.groupBy("s1", "s2", F.col("n_shingles").alias("n")).agg(F.min("doc_id").alias("rep"))
-    reps = stored(reps, "representatives")
-    # Rows may repeat with one id: the set is taken once for each representative.
-    own = full.select(F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "s1", "s2", "shingles").join(reps, ["rep", "n", "s1", "s2"]).dropDuplicates(["rep", "s1", "s2"])
-    found = components(links(own.select("rep", "n", "shingles"), percent), "ngram")
-    named = reps.join(found, reps["rep"] == found["id"], "left").select("s1", "s2", "n", F.coalesce("component_id", "rep").alias("class"))
-    rows = sets.select("doc_id", "n_shingles", "s1", "s2")
-    out = rows.join(named, (rows["s1"] == named["s1"]) & (rows["s2"] == named["s2"]) & (rows["n_shingles"] == named["n"]) & (rows["n_shingles"] > 0), "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("class", "doc_id").alias("component_id"))
+    kinds = stored(full.groupBy("s1", "s2", "n_shingles").agg(F.min("doc_id").alias("low"), F.min("id").alias("id")), "representatives")
+    found = linked(sets.where("n_shingles > 0").select("id", "shingles"), kinds, occurrences(sets), percent)
+    member = found.join(kinds, "id")
+    named = member.join(member.groupBy("component_id").agg(F.min("low").alias("class")), "component_id").select("id", "class")
+    named = kinds.join(named, "id", "left").select("s1", "s2", "n_shingles", F.coalesce("class", "low").alias("class"))
+    out = sets.select("doc_id", "n_shingles", "s1", "s2").join(named, ["s1", "s2", "n_shingles"], "left")
+    return out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull() & (F.col("n_shingles") > 0), F.coalesce("class", "doc_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
 def keep_one(docs: DataFrame, percent: int = 80) -> DataFrame:
