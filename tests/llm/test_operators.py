@@ -153,6 +153,13 @@ def test_gradients_match_differences():
     assert all(np.allclose(before[k], net.p[k]) for k in before)
 
 
+def test_recurrent_model_trains_on_every_training_document(spark):
+    rows = spark.range(2300).selectExpr("id as row", "concat('w', id % 2100, ' and w', id % 1900) as text")
+    _, ids, model, (n, v, *_) = recurrent_lm.vocabulary_and_model(rows)
+    assert n == 4 * 2300 and len(ids) == 1999 and recurrent_lm.learn(rows, ids, model, n) == recurrent_lm.EPOCHS * n
+    assert recurrent_lm.model_words(10**8, 10**6) == 10_000
+
+
 def test_raking_meets_the_margins():
     codes = np.array([[0, 0, 0], [0, 1, 0], [1, 0, 0], [1, 1, 0]])
     tokens = np.array([10.0, 20, 30, 40])
