@@ -4,6 +4,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pandas as pd
 import pytest
 
 from cubeforge.llm import curve_search, decontamination, mixing, ngram_join, recurrent_lm, substring_dedup, suffix_dedup, token_counts, toxicity, warc
@@ -87,6 +88,22 @@ def test_curve_search_recall(spark):
     assert hit / n >= 0.9, hit / n
 
 
+def test_curve_search_recall_holds_as_the_table_grows(spark):
+    n = 50_000
+    m = np.random.default_rng(3).standard_normal((n, 64))
+    m /= np.linalg.norm(m, axis=1, keepdims=True)
+    df = spark.createDataFrame(pd.DataFrame({"vec_id": np.arange(n), "embedding": m.tolist()}), "vec_id long, embedding array<double>")
+    got = {}
+    for r in curve_search.search(df, every=250).collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    hit = 0
+    for q in range(0, n, 250):
+        s = m @ m[q]
+        s[q] = -np.inf
+        hit += len(set(np.argpartition(-s, 20)[:20].tolist()) & got[q])
+    assert hit / (n // 250 * 20) >= 0.9, hit / (n // 250 * 20)
+
+
 def test_toxicity_on_held_out_documents(spark):
     known = {r.doc_id: r.toxic for r in table(spark, MID, "labels").collect()}
     rows = [r for r in toxicity.op5_toxicity(spark, MID).collect() if r.held_out and r.doc_id in known]
