@@ -1,18 +1,20 @@
 """Toxicity by the nearest labelled examples: exact TF-IDF cosine over a block-max inverted index.
 
 At most `MAX_EXAMPLES` labelled documents are learned from, those with the smallest hash of their id, so that the index
-is bounded. Terms are words, beginnings of words and marks of repetition that the examples' labels depend on (in `MIN_DF` examples or more, half of them toxic, chi-square of at least `MIN_CHI`). Examples are
-numbered in blocks; a block is scored only if the sum of its terms' maxima can still reach the nearest `K`, so the
-neighbours are exact. Votes are weighted by cosine and calibrated by a logistic curve fitted on each example's own
-neighbours, itself left out. A text without such a term has the share of toxic examples among those without one.
-Null and empty texts are scored likewise. Without any labels the score is 0.
+is bounded. Terms are all words, beginnings of words and marks of repetition of the examples; those that the labels
+depend on (in `MIN_DF` examples or more, half of them toxic, chi-square of at least `MIN_CHI`) weigh `1 + ADDED` times as much.
+Examples are numbered in blocks; a block is left out only if the sum of its terms' maxima cannot reach the nearest `K`,
+so the neighbours are exact; where few blocks can be left out, all postings are added up. Votes are weighted by cosine
+and calibrated by a logistic curve fitted on the neighbours of every example, itself left out, in Spark. A text without
+any known term, null or empty, has the share of toxic examples. Without any labels the score is 0; where the examples
+have one class alone, the curve stays at its start.
 """
 
 from __future__ import annotations
 
 import re
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -21,7 +23,7 @@ from pyspark.sql import functions as F
 
 from cubeforge.llm.common import crc_bucket, stored, table
 
-MAX_EXAMPLES, MIN_CHI, MIN_DF, K, BLOCK = 20_000, 15.0, 5, 15, 64
+MAX_EXAMPLES, MIN_CHI, MIN_DF, ADDED, K, BLOCK = 20_000, 15.0, 5, 3.0, 15, 64
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -41,66 +43,83 @@ def terms(text: str | None) -> Counter:
 
 
 class Index:
-    """Postings by term, ordered by example, with the largest weight of each term in each block."""
+    """Postings by term and by example, with the largest weight of each term in each block of examples."""
 
-    def __init__(self, bags: list[Counter], labels: list[int]):
+    def __init__(self, bags: Iterable[tuple[list[str], list[int]]], labels: list[int]):
         self.y = np.array(labels, dtype=float)
-        n, toxic = len(bags), float(self.y.sum())
-        df: Counter = Counter()
-        pos: Counter = Counter()
-        for bag, y in zip(bags, labels, strict=True):
-            df.update(bag.keys())
-            if y:
-                pos.update(bag.keys())
-        self.idf = {}
-        for t, d in df.items():
-            a, span = pos[t], d * (n - d) * toxic * (n - toxic)
-            if span and d >= MIN_DF and 2 * a >= d and a * n > d * toxic and n * (a * n - d * toxic) ** 2 / span >= MIN_CHI:
-                self.idf[t] = float(np.log((n + 1) / (d + 1)) + 1)
-        rows: dict[str, list] = {t: [] for t in self.idf}
-        bare = []
-        for i, bag in enumerate(bags):
-            v = self.vector(bag)
-            if not v:
-                bare.append(labels[i])
-            for t, w in v.items():
-                rows[t].append((i, w))
-        self.postings = {}
-        for t, found in rows.items():
-            ids, w = np.array([i for i, _ in found]), np.array([x for _, x in found])
-            blocks, starts = np.unique(ids // BLOCK, return_index=True)
-            self.postings[t] = (ids, w, blocks, np.append(starts, len(ids)), np.maximum.reduceat(w, starts))
-        self.n_blocks = -(-n // BLOCK)
-        self.bare = (sum(bare) + 0.0) / (len(bare) + 1)
+        n, toxic = len(labels), float(self.y.sum())
+        self.known: dict[str, int] = {}
+        cols, counts, sizes = [], [], []
+        for words, c in bags:
+            cols.append(np.array([self.known.setdefault(w, len(self.known)) for w in words], np.int32))
+            counts.append(np.array(c, np.float32))
+            sizes.append(len(words))
+        col = np.concatenate([np.zeros(0, np.int32), *cols])
+        rows, v = np.repeat(np.arange(n), sizes), len(self.known)
+        d = np.bincount(col, minlength=v)
+        a = np.bincount(col, self.y[rows], minlength=v)
+        span = d * (n - d) * toxic * (n - toxic)
+        chi = np.where(span > 0, n * (a * n - d * toxic) ** 2 / np.maximum(span, 1e-9), 0)
+        self.chosen = (d >= MIN_DF) & (2 * a >= d) & (a * n > d * toxic) & (chi >= MIN_CHI)
+        self.idf = (np.log((n + 1) / (d + 1)) + 1) * np.where(self.chosen, 1 + ADDED, 1.0)
+        w = (1 + np.log(np.concatenate([np.ones(0, np.float32), *counts]))) * self.idf[col]
+        norm = np.sqrt(np.bincount(rows, w * w, minlength=n))
+        w = w / norm[rows] if len(w) else w
+        self.starts, self.col, self.w = np.concatenate([[0], np.cumsum(sizes, dtype=np.int64)]), col, w
+        order = np.argsort(col, kind="stable")
+        self.ids, self.x, self.term = rows[order].astype(np.int32), w[order], np.concatenate([[0], np.cumsum(d)])
+        self.n_blocks = max(-(-n // BLOCK), 1)
+        cell = col[order].astype(np.int64) * self.n_blocks + self.ids // BLOCK
+        first = np.flatnonzero(np.diff(cell, prepend=-1))
+        self.peak = np.maximum.reduceat(self.x, first) if len(first) else self.x
+        self.block = (cell[first] % self.n_blocks).astype(np.int32)
+        self.peaks = np.searchsorted(cell[first] // self.n_blocks, np.arange(v + 1))
+        self.bare = toxic / (n + 1)
         self.slope, self.shift = 6.0, -3.0
-        votes = [(self.vote(self.nearest(v, i)), y) for i, (bag, y) in enumerate(zip(bags[:2000], labels, strict=False)) if (v := self.vector(bag))]
-        if len({y for _, y in votes}) == 2:
-            self.fit(np.array([v for v, _ in votes]), np.array([y for _, y in votes], dtype=float))
 
-    def vector(self, bag: Counter) -> dict[str, float]:
-        v = {t: (1 + np.log(c)) * self.idf[t] for t, c in bag.items() if t in self.idf}
-        norm = np.sqrt(sum(w * w for w in v.values()))
-        return {t: w / norm for t, w in v.items()}
+    def vector(self, words: Iterable[str], counts: Iterable[int]) -> tuple[np.ndarray, np.ndarray]:
+        found = [(t, c) for w, c in zip(words, counts, strict=True) if (t := self.known.get(w)) is not None]
+        t, c = np.array([t for t, _ in found], np.int64), np.array([c for _, c in found], float)
+        w = (1 + np.log(c)) * self.idf[t]
+        return t, w / np.sqrt((w * w).sum()) if len(w) else w
 
-    def nearest(self, v: dict[str, float], without: int = -1) -> list[tuple[float, int]]:
+    def nearest(self, v: tuple[np.ndarray, np.ndarray], without: int = -1) -> list[tuple[float, int]]:
         """The K examples with the largest cosine, ties to the smaller number."""
         bound = np.zeros(self.n_blocks)
-        for t, w in v.items():
-            bound[self.postings[t][2]] += w * self.postings[t][4]
-        best: list[tuple[float, int]] = []
-        for b in np.argsort(-bound, kind="stable"):
-            if bound[b] <= 0 or len(best) == K and bound[b] < best[-1][0] - 1e-12:
-                break
-            score = np.zeros(BLOCK)
-            for t, w in v.items():
-                ids, x, blocks, starts, _ = self.postings[t]
-                at = np.searchsorted(blocks, b)
-                if at < len(blocks) and blocks[at] == b:
-                    part = slice(starts[at], starts[at + 1])
-                    score[ids[part] - b * BLOCK] += w * x[part]
-            found = [(float(score[i]), int(b) * BLOCK + int(i)) for i in np.flatnonzero(score) if b * BLOCK + i != without]
-            best = sorted(best + found, key=lambda f: (-f[0], f[1]))[:K]
-        return best
+        for t, w in zip(*v, strict=True):
+            part = slice(self.peaks[t], self.peaks[t + 1])
+            bound[self.block[part]] += w * self.peak[part]
+        score = np.zeros(self.n_blocks * BLOCK)
+        dense = np.zeros(len(self.known))
+        dense[v[0]] = v[1]
+        order = np.argsort(-bound, kind="stable")
+        self.add(score, order[:4], dense)
+        if without >= 0:
+            score[without] = 0
+        floor = np.partition(score, -K)[-K] if len(score) >= K else 0.0
+        left = order[4:][(bound[order[4:]] > 0) & (bound[order[4:]] >= floor - 1e-9)]
+        if 4 * len(left) <= self.n_blocks:
+            self.add(score, left, dense)
+        else:
+            score[:] = 0
+            for t, w in zip(*v, strict=True):
+                part = slice(self.term[t], self.term[t + 1])
+                score[self.ids[part]] += w * self.x[part]
+        if without >= 0:
+            score[without] = 0
+        if len(score) > K:
+            at = np.flatnonzero((score > 0) & (score >= np.partition(score, -K)[-K] - 1e-9))
+        else:
+            at = np.flatnonzero(score > 0)
+        return sorted(((float(round(score[i], 12)), int(i)) for i in at), key=lambda f: (-f[0], f[1]))[:K]
+
+    def add(self, score: np.ndarray, blocks: np.ndarray, dense: np.ndarray) -> None:
+        for b in blocks:
+            low, high = b * BLOCK, min((b + 1) * BLOCK, len(self.y))
+            cut = self.starts[low : high + 1]
+            part = slice(cut[0], cut[-1])
+            rows = np.repeat(np.arange(high - low), np.diff(cut))
+            score[low:high] = np.bincount(rows, self.w[part] * dense[self.col[part]], minlength=high - low)
 
     def vote(self, found: list[tuple[float, int]]) -> float:
         total = sum(s for s, _ in found)
@@ -115,14 +134,15 @@ class Index:
         self.slope, self.shift = max(a, 0.1), b
 
     def score(self, text: str | None) -> tuple[float, list[int]]:
-        v = self.vector(terms(text))
-        found = self.nearest(v) if v else []
+        bag = terms(text)
+        found = self.nearest(self.vector(bag.keys(), bag.values()))
         if not found:
             return float(self.bare), []
         return float(1 / (1 + np.exp(-(self.slope * self.vote(found) + self.shift)))), [i for _, i in found[:3]]
 
 
 def learn(docs: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLES) -> tuple[Index, list[int]]:
+    spark = docs.sparkSession
     known = labels.where("toxic is not null and doc_id is not null").where(crc_bucket(F.col("doc_id"), 3) != 1).select("doc_id", "toxic")
     # Labels are bounded first; texts of the examples alone reach the driver, and only as bags of words.
     known = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_examples)
@@ -133,20 +153,26 @@ def learn(docs: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLES)
             counted = [terms(t) for t in p["text"]]
             yield pd.DataFrame({"doc_id": p["doc_id"], "toxic": p["toxic"], "w": [list(c) for c in counted], "c": [list(c.values()) for c in counted]})
 
-    full = stored(kept.mapInPandas(bags, "doc_id long, toxic int, w array<string>, c array<int>"), "examples")
-    n, toxic = full.agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
-    df = full.select("toxic", F.explode("w").alias("w")).groupBy("w").agg(F.count("*").alias("d"), F.sum("toxic").alias("a"))
-    # Only terms that the index may choose leave the executors; the index applies the same test again.
-    use = {r["w"] for r in df.where((F.col("d") >= MIN_DF) & (2 * F.col("a") >= F.col("d")) & (F.col("a") * n > F.col("d") * toxic)).select("w").collect()}
+    full = stored(kept.mapInPandas(bags, "doc_id long, toxic int, w array<string>, c array<int>").withColumn("e", F.monotonically_increasing_id()), "examples")
+    order = sorted(full.select("doc_id", "toxic", "e").collect())
+    rows = full.orderBy("doc_id", "toxic", "e").toLocalIterator()
+    index = Index(((r["w"], r["c"]) for r in rows), [int(r["toxic"]) for r in order])
+    number = {r["e"]: i for i, r in enumerate(order)}
+    shared = spark.sparkContext.broadcast((index, number))
 
-    def chosen(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def votes(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        own, at = shared.value
         for p in parts:
-            at = [[i for i, x in enumerate(w) if x in use] for w in p["w"]]
-            yield p.assign(w=[[w[i] for i in k] for w, k in zip(p["w"], at, strict=True)], c=[[int(c[i]) for i in k] for c, k in zip(p["c"], at, strict=True)])
-
-    rows = full.mapInPandas(chosen, full.schema).collect()
-    rows.sort(key=lambda r: (r["doc_id"], r["toxic"]))
-    return Index([Counter(dict(zip(r["w"], r["c"], strict=True))) for r in rows], [int(r["toxic"]) for r in rows]), [r["doc_id"] for r in rows]
+            found = [own.nearest(own.vector(w, c), at[e]) for w, c, e in zip(p["w"], p["c"], p["e"], strict=True)]
+            yield pd.DataFrame({"vote": [own.vote(f) for f in found], "y": p["toxic"].astype(float)})[[len(f) > 0 for f in found]]
+
+    # Every example takes part in the calibration; the searches spread over the executors.
+    fitted = full.repartition(spark.sparkContext.defaultParallelism).mapInPandas(votes, "vote double, y double").orderBy("vote", "y").toPandas()
+    if fitted["y"].nunique() == 2:
+        index.fit(fitted["vote"].to_numpy(), fitted["y"].to_numpy())
+    index.fitted = len(fitted)
+    shared.unpersist()
+    return index, [r["doc_id"] for r in order]
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, source: DataFrame | None = None) -> DataFrame:

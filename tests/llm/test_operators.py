@@ -112,6 +112,31 @@ def test_toxicity_on_held_out_documents(spark):
     assert right / len(rows) > 0.95, right / len(rows)
 
 
+def test_toxicity_searches_every_text_with_words(spark):
+    known = {r.doc_id for r in table(spark, SMALL, "labels").collect()}
+    rows = toxicity.op5_toxicity(spark, SMALL).collect()
+    texts = {r.doc_id: r.text or "" for r in table(spark, SMALL, "documents").collect()}
+    examples = [d for d in sorted(known & texts.keys()) if zlib.crc32(str(d).encode()) % 3 != 1]
+    seen = {t for d in examples for t in toxicity.terms(texts[d])}
+    for r in rows:
+        assert bool(r.evidence) == bool(seen & toxicity.terms(texts[r.doc_id]).keys())
+
+
+def test_toxicity_neighbours_match_brute_force():
+    rng = np.random.default_rng(2)
+    bags = [Counter(f"w{int(i)}" for i in rng.zipf(1.3, 40) if i < 500) for _ in range(700)]
+    index = toxicity.Index([(list(b), list(b.values())) for b in bags], [int(i % 3 == 0) for i in range(700)])
+    m = np.zeros((700, len(index.known)))
+    for i, b in enumerate(bags):
+        t, w = index.vector(b.keys(), b.values())
+        m[i, t] = w
+    for i in range(0, 700, 35):
+        s = m @ m[i]
+        s[i] = 0
+        got = index.nearest(index.vector(bags[i].keys(), bags[i].values()), i)
+        assert np.allclose([x for x, _ in got], np.sort(s)[::-1][: toxicity.K]) and all(abs(s[j] - x) < 1e-6 for x, j in got)
+
+
 def test_suffix_dedup_matches_brute_force(spark):
     docs = [(r.doc_id, (r.text or "").encode()) for r in table(spark, SMALL, "documents").collect()]
     docs += [(9001, b"ab" * 300), (9002, b"x" * 450), (9003, docs[0][1][:260] + b"!"), (9003, b"")]
