@@ -14,7 +14,7 @@ from __future__ import annotations
 
 import re
 from collections import Counter
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -45,17 +45,21 @@ def terms(text: str | None) -> Counter:
 class Index:
     """Postings by term and by example, with the largest weight of each term in each block of examples."""
 
-    def __init__(self, bags: Iterable[tuple[list[str], list[int]]], labels: list[int]):
-        self.y = np.array(labels, dtype=float)
-        n, toxic = len(labels), float(self.y.sum())
+    def __init__(self, bags: Iterable[tuple[list[str], list[int]]], labels: list[int] | Callable[[], tuple[list[int], list[int]]]):
+        """Labels in the order of `bags`, or a call that gives, once these are read, labels in final order and their places in `bags`."""
         self.known: dict[str, int] = {}
         cols, counts, sizes = [], [], []
         for words, c in bags:
             cols.append(np.array([self.known.setdefault(w, len(self.known)) for w in words], np.int32))
             counts.append(np.array(c, np.float32))
             sizes.append(len(words))
+        if callable(labels):
+            labels, order = labels()
+            cols, counts, sizes = ([x[i] for i in order] for x in (cols, counts, sizes))
+        self.y = np.array(labels, dtype=float)
+        n, toxic = len(labels), float(self.y.sum())
         col = np.concatenate([np.zeros(0, np.int32), *cols])
-        rows, v = np.repeat(np.arange(n), sizes), len(self.known)
+        rows, v = np.repeat(np.arange(n, dtype=np.int32), sizes), len(self.known)
         d = np.bincount(col, minlength=v)
         a = np.bincount(col, self.y[rows], minlength=v)
         span = d * (n - d) * toxic * (n - toxic)
@@ -64,7 +68,9 @@ class Index:
         self.idf = (np.log((n + 1) / (d + 1)) + 1) * np.where(self.chosen, 1 + ADDED, 1.0)
         w = (1 + np.log(np.concatenate([np.ones(0, np.float32), *counts]))) * self.idf[col]
         norm = np.sqrt(np.bincount(rows, w * w, minlength=n))
-        w = w / norm[rows] if len(w) else w
+        # Stored in single precision; sums over them are in double precision.
+        w = (w / norm[rows] if len(w) else w).astype(np.float32)
+        del cols, counts
         self.starts, self.col, self.w = np.concatenate([[0], np.cumsum(sizes, dtype=np.int64)]), col, w
         order = np.argsort(col, kind="stable")
         self.ids, self.x, self.term = rows[order].astype(np.int32), w[order], np.concatenate([[0], np.cumsum(d)])
@@ -154,10 +160,23 @@ def learn(docs: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLES)
             yield pd.DataFrame({"doc_id": p["doc_id"], "toxic": p["toxic"], "w": [list(c) for c in counted], "c": [list(c.values()) for c in counted]})
 
     full = stored(kept.mapInPandas(bags, "doc_id long, toxic int, w array<string>, c array<int>").withColumn("e", F.monotonically_increasing_id()), "examples")
-    order = sorted(full.select("doc_id", "toxic", "e").collect())
-    rows = full.orderBy("doc_id", "toxic", "e").toLocalIterator()
-    index = Index(((r["w"], r["c"]) for r in rows), [int(r["toxic"]) for r in order])
-    number = {r["e"]: i for i, r in enumerate(order)}
+    # Examples come in the order of the stored files, so that nothing is shuffled, and are put in order here.
+    heads: list[tuple[int, int, int]] = []
+    rows = full.select("doc_id", "toxic", "e", F.concat_ws("\n", "w").alias("w"), F.concat_ws(" ", F.col("c").cast("array<string>")).alias("c"))
+
+    def arriving() -> Iterator[tuple[list[str], list[int]]]:
+        for r in rows.toLocalIterator():
+            heads.append((r["doc_id"], r["toxic"], r["e"]))
+            yield r["w"].split("\n") if r["w"] else [], [int(c) for c in r["c"].split()]
+
+    order: list[int] = []
+
+    def arrived() -> tuple[list[int], list[int]]:
+        order.extend(sorted(range(len(heads)), key=heads.__getitem__))
+        return [int(heads[i][1]) for i in order], order
+
+    index = Index(arriving(), arrived)
+    number = {heads[i][2]: at for at, i in enumerate(order)}
     shared = spark.sparkContext.broadcast((index, number))
 
     def votes(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -167,21 +186,24 @@ def learn(docs: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLES)
             yield pd.DataFrame({"vote": [own.vote(f) for f in found], "y": p["toxic"].astype(float)})[[len(f) > 0 for f in found]]
 
     # Every example takes part in the calibration; the searches spread over the executors.
-    fitted = full.repartition(spark.sparkContext.defaultParallelism).mapInPandas(votes, "vote double, y double").orderBy("vote", "y").toPandas()
+    fitted = full.mapInPandas(votes, "vote double, y double").orderBy("vote", "y").toPandas()
     if fitted["y"].nunique() == 2:
         index.fit(fitted["vote"].to_numpy(), fitted["y"].to_numpy())
     index.fitted = len(fitted)
-    shared.unpersist()
-    return index, [r["doc_id"] for r in order]
+    # The scoring reads the same broadcast, as each one costs disk on every executor.
+    index.shared = shared
+    return index, [heads[i][0] for i in order]
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, source: DataFrame | None = None) -> DataFrame:
     """(doc_id, text digest, held_out, score, evidence) of each row of `docs`, learned from `source` (default: `docs`)."""
     spark = docs.sparkSession
-    index = spark.sparkContext.broadcast(learn(docs if source is None else source, labels))
+    index, ids = learn(docs if source is None else source, labels)
+    shared, curve = index.shared, spark.sparkContext.broadcast((index.slope, index.shift, ids))
 
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        own, ids = index.value
+        own, _ = shared.value
+        own.slope, own.shift, ids = curve.value
         for p in parts:
             found = [own.score(t) for t in p["text"]]
             yield p.drop(columns="text").assign(score=[s for s, _ in found], evidence=[[ids[i] for i in e] for _, e in found])

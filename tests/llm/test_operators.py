@@ -137,6 +137,12 @@ def test_toxicity_neighbours_match_brute_force():
         assert np.allclose([x for x, _ in got], np.sort(s)[::-1][: toxicity.K]) and all(abs(s[j] - x) < 1e-6 for x, j in got)
 
 
+def test_toxicity_calibrates_on_every_example(spark):
+    docs = spark.range(3600).selectExpr("id as doc_id", "concat('some ', if(id % 4 = 0, 'vile vile', 'kind'), ' words w', id % 50) as text")
+    index, ids = toxicity.learn(docs, docs.selectExpr("doc_id", "int(doc_id % 4 = 0) as toxic"))
+    assert len(ids) > 2000 and index.fitted == len(ids)
+
+
 def test_suffix_dedup_matches_brute_force(spark):
     docs = [(r.doc_id, (r.text or "").encode()) for r in table(spark, SMALL, "documents").collect()]
     docs += [(9001, b"ab" * 300), (9002, b"x" * 450), (9003, docs[0][1][:260] + b"!"), (9003, b"")]
