@@ -1 +0,0 @@
-"""Attribute masks and column helpers."""

@@ -1 +0,0 @@
-"""Sizing, costing, building, routing and refreshing of cubes."""

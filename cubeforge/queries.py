@@ -1,79 +1,31 @@
-"""Registered queries of the cube advisor and their SQL."""
+"""All registered queries of the cube advisor and their SQL, gathered from the modules that define them."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 
-from cubeforge.plans import worked_example as example
-from cubeforge.plans.search import optimise, random_pairs, select
-from cubeforge.plans.workload import LATTICE, QUERIES, cube, cube_sql, initial_state, node, sizes
-from cubeforge.sources.star import flat_sql
+from cubeforge.functions import scalars, udfs
+from cubeforge.operators import aggregates, rows, second_workloads, windows
+from cubeforge.plans import method_queries
+from cubeforge.plans.method_queries import merge_trace
+from cubeforge.sources import formats
+from cubeforge.streaming import events
 
-TRACE = "method string, step int, n_cubes int, query_cost long, maintenance long, removed string, added string, visited long, pruning_rate double"
-
-
-def _trace(spark: SparkSession, name: str, steps: list) -> list[tuple]:
-    out = []
-    for i, s in enumerate(steps):
-        c = s.choice
-        removed = ";".join(sorted(map(LATTICE.key, c.members))) if c else None
-        added = LATTICE.key(c.added) if c and c.added is not None else None
-        out.append((name, i, len(s.cubes), s.cost, s.maintenance, removed, added, s.visited, s.rate))
-    return out
-
-
-def merge_trace(spark: SparkSession, sf_dir: str, r: int | None = 2, limit: int = 1, kind: str = "count", name: str = "pairwise", method: str = "sketch") -> DataFrame:
-    steps = optimise(initial_state(spark, sf_dir, method, kind), limit, r)
-    return spark.createDataFrame(_trace(spark, name, steps), TRACE)
-
-
-def random_trace(spark: SparkSession, sf_dir: str, runs: int = 5) -> DataFrame:
-    start, rows = initial_state(spark, sf_dir), []
-    for seed in range(runs):
-        rows += _trace(spark, f"random {seed}", random_pairs(start, 1, seed))
-    return spark.createDataFrame(rows, TRACE)
-
-
-def size_exact_w(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = sizes(spark, sf_dir, [node(q) for q in QUERIES])
-    return spark.createDataFrame([(q, found[node(q)]) for q in QUERIES], "query_id string, points long")
-
-
-def derives_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = [(a, b) for a in QUERIES for b in QUERIES if a != b and LATTICE.derives(node(a), node(b))]
-    return spark.createDataFrame(rows, "low string, high string")
-
-
-def example_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
-    s = example.state()
-    _, log = select(s, 3, example.PATHS)
-    rows = [(i + 1, ";".join(map(s.lattice.key, v.members)), v.action, float(v.score) if v.score is not None else None) for i, v in enumerate(log)]
-    return spark.createDataFrame(rows, "visit int, members string, action string, score double")
+MODULES = (formats, rows, aggregates, windows, scalars, udfs, second_workloads, events)
+__all__ = ["merge_trace", "oracle_sql", "queries"]
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    out: dict = {f"cube_{q}": partial(cube, query=q) for q in QUERIES}
-    out |= {
-        "size_exact_w": size_exact_w,
-        "derives_edges": derives_edges,
-        "pairwise_trace_count": merge_trace,
-        "pairwise_trace_points": partial(merge_trace, kind="points", limit=60_000),
-        "bounded3_trace": partial(merge_trace, r=3, limit=11, name="bounded 3"),
-        "random_pairs_trace": random_trace,
-        "worked_example_trace": example_trace,
-    }
+    out: dict = dict(method_queries.QUERIES_)
+    for m in MODULES:
+        out |= m.QUERIES
     return out
 
 
 def oracle_sql() -> dict[str, str]:
-    out = {f"cube_{q}": cube_sql(q) for q in QUERIES}
-    out["size_exact_w"] = " union all ".join(
-        f"select '{q}' as query_id, count(*) as points from (select distinct * from ({flat_sql(attrs)}))" for q, (attrs, _) in QUERIES.items()
-    )
-    closed = {q: [a for a in LATTICE.names if LATTICE.bit[a] & node(q)] for q in QUERIES}
-    values = ", ".join(f"('{q}', {closed[q]!r})" for q in QUERIES)
-    out["derives_edges"] = f"with c(q, a) as (values {values}) select x.q as low, y.q as high from c x, c y where x.q <> y.q and list_has_all(y.a, x.a)"
+    out = method_queries.oracle_sql()
+    for m in MODULES:
+        out |= m.SQL
     return out

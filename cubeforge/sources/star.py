@@ -60,7 +60,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def flatten(spark: SparkSession, sf_dir: str, attrs: Iterable[str], extra: Iterable[str] = (), relations: Iterable[str] = ()) -> DataFrame:
+def flatten(spark: SparkSession, sf_dir: str, attrs: Iterable[str], extra: Iterable[str] = (), relations: Iterable[str] = (), fact: DataFrame | None = None) -> DataFrame:
     """`attrs` and the raw columns `extra`; Spark picks each join's strategy by size, so nothing that grows is broadcast by us."""
     attrs = list(attrs)
     need: set[str] = set()
@@ -68,7 +68,7 @@ def flatten(spark: SparkSession, sf_dir: str, attrs: Iterable[str], extra: Itera
         while rel != "l":
             need.add(rel)
             rel = RELATIONS[rel][0]
-    df = table(spark, sf_dir, "lineitem")
+    df = table(spark, sf_dir, "lineitem") if fact is None else fact
     for rel, (_, name, (left, right), renames) in RELATIONS.items():
         if rel in need:
             side = table(spark, sf_dir, name).withColumnsRenamed(renames)

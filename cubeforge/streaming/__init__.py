@@ -1 +0,0 @@
-"""Streaming refresh of cubes and streaming workload mining."""
