@@ -40,7 +40,7 @@ def fn_math(spark: SparkSession, sf_dir: str) -> DataFrame:
 def fn_bit(spark: SparkSession, sf_dir: str) -> DataFrame:
     m, w = masks(spark), node("w05")
     all_ = m.agg(F.bit_or("mask").alias("every"))
-    return m.crossJoin(F.broadcast(all_)).select("query_id", F.col("mask").bitwiseAND(F.lit(w)).alias("common"), F.col("mask").bitwiseOR(F.lit(w)).alias("joined"), F.expr("every & ~mask").alias("missing"), F.bit_count("mask").alias("bits"), F.shiftleft(F.lit(1).cast("long"), F.bit_count("mask")).alias("shifted"))
+    return m.crossJoin(F.broadcast(all_)).select("query_id", F.col("mask").bitwiseAND(F.lit(w)).alias("common"), F.col("mask").bitwiseOR(F.lit(w)).alias("joined"), F.expr("every & ~mask").alias("missing"), F.bit_count("mask").alias("bits"), F.expr("shiftleft(1L, cast(bit_count(mask) as int))").alias("shifted"))
 
 
 def fn_array(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -45,7 +45,8 @@ def udf_canonical(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def udaf_join_mask(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return masks(spark).groupBy(F.substring("query_id", 2, 1).alias("tens")).agg(join_mask("mask").alias("by_udf"), F.bit_or("mask").alias("built_in"))
+    m = masks(spark).withColumn("tens", F.substring("query_id", 2, 1))
+    return m.groupBy("tens").agg(join_mask("mask").alias("by_udf")).join(m.groupBy("tens").agg(F.bit_or("mask").alias("built_in")), "tens")
 
 
 def udtf_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cubeforge.operators import cubes
@@ -13,6 +13,11 @@ from cubeforge.sources.star import flat_sql, flatten, table
 SETS = ("l_returnflag", "l_linestatus", "ship_year")
 
 
+def _texts(attrs: tuple[str, ...]) -> list[Column]:
+    """The attributes as text, so that a subtotal's missing value looks alike for every type."""
+    return [F.col("d_" + a).cast("string").alias(a) for a in attrs]
+
+
 def agg_sort_based(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Input sorted by the key, so that the aggregation may stream over runs of equal keys instead of hashing."""
     rows = table(spark, sf_dir, "lineitem").select("l_suppkey", "l_shipdate").repartition("l_suppkey").sortWithinPartitions("l_suppkey")
@@ -28,19 +33,19 @@ def agg_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
     flat = flatten(spark, sf_dir, SETS)
     c = [F.col("d_" + a) for a in SETS]
     out = flat.groupingSets([[c[0], c[1]], [c[1], c[2]], [c[2]]], *c).agg(F.count("*").alias("n"))
-    return out.withColumnsRenamed({"d_" + a: a for a in SETS})
+    return out.select(*_texts(SETS), "n")
 
 
 def agg_rollup_calendar(spark: SparkSession, sf_dir: str) -> DataFrame:
     flat = flatten(spark, sf_dir, ["order_year", "order_quarter", "order_month"])
     out = flat.rollup("d_order_year", "d_order_quarter", "d_order_month").agg(F.count("*").alias("n"))
-    return out.withColumnsRenamed({f"d_order_{x}": f"order_{x}" for x in ("year", "quarter", "month")})
+    return out.select(*_texts(("order_year", "order_quarter", "order_month")), "n")
 
 
 def agg_cube_small(spark: SparkSession, sf_dir: str, marks: bool = False) -> DataFrame:
     flat = flatten(spark, sf_dir, SETS)
     aggs = [F.count("*").alias("n"), *([F.grouping_id().cast("int").alias("g")] if marks else [])]
-    return flat.cube(*["d_" + a for a in SETS]).agg(*aggs).withColumnsRenamed({"d_" + a: a for a in SETS})
+    return flat.cube(*["d_" + a for a in SETS]).agg(*aggs).select(*_texts(SETS), "n", *(["g"] if marks else []))
 
 
 def agg_rollup_from_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -116,8 +121,8 @@ QUERIES = {
     "agg_vector_mean": agg_vector_mean, "agg_having": agg_having,
 }
 
-_SETS = f"(select d_l_returnflag as l_returnflag, d_l_linestatus as l_linestatus, d_ship_year as ship_year from ({flat_sql(SETS)}))"
-_CAL = f"(select d_order_year as order_year, d_order_quarter as order_quarter, d_order_month as order_month from ({flat_sql(('order_year', 'order_quarter', 'order_month'))}))"
+_SETS = f"(select d_l_returnflag as l_returnflag, d_l_linestatus as l_linestatus, cast(d_ship_year as varchar) as ship_year from ({flat_sql(SETS)}))"
+_CAL = f"(select cast(d_order_year as varchar) as order_year, cast(d_order_quarter as varchar) as order_quarter, cast(d_order_month as varchar) as order_month from ({flat_sql(('order_year', 'order_quarter', 'order_month'))}))"
 SQL = {
     "agg_sort_based": "select l_suppkey, cast(min(l_shipdate) as date) as first_day, cast(max(l_shipdate) as date) as last_day from lineitem group by 1",
     "agg_object_hash": "select p_type, string_agg(distinct p_brand, ',' order by p_brand) as brands from part group by 1",

@@ -114,7 +114,7 @@ def _answerable(spark: SparkSession, how: str) -> DataFrame:
 
 def join_left_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     d, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
-    return d.select("doc_id", "lang").join(labels, "doc_id", "left").groupBy("lang", "quality").agg(F.count("*").alias("n"))
+    return d.select("doc_id", "lang").join(labels, "doc_id", "left").groupBy("lang", F.col("quality").cast("string").alias("quality")).agg(F.count("*").alias("n"))
 
 
 def join_full_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -203,7 +203,7 @@ SQL = {
     "join_theta_derives": f"select x.query_id, count(*) as n_from from {_MASKS.replace('v(', 'x(')} join {_MASKS.replace('v(', 'y(')} on x.mask & ~y.mask = 0 group by 1",
     "join_theta_pairs": f"select x.query_id as first, y.query_id as second from {_MASKS.replace('v(', 'x(')} join {_MASKS.replace('v(', 'y(')} on x.query_id < y.query_id and x.mask & ~y.mask <> 0 and y.mask & ~x.mask <> 0",
     "join_semi_answered": f"select query_id from {_MASKS} where {_DONE}", "join_anti_unanswered": f"select query_id from {_MASKS} where not ({_DONE})",
-    "join_left_labels": "select lang, quality, count(*) as n from documents left join labels using (doc_id) group by 1, 2",
+    "join_left_labels": "select lang, cast(quality as varchar) as quality, count(*) as n from documents left join labels using (doc_id) group by 1, 2",
     "join_full_delta": cube_sql("w14"),
     "join_cross_skeleton": f"with c as ({cube_sql('w12')}), g as (select * from (select distinct l_linestatus from c), (select distinct o_orderpriority from c), (select distinct ship_year from c)) select l_linestatus, o_orderpriority, ship_year, coalesce(high, 0) as high, coalesce(low, 0) as low from g left join c using (l_linestatus, o_orderpriority, ship_year)",
     "join_range_price_band": "select case when p_retailprice < 1000 then 'low' when p_retailprice < 1500 then 'middle' else 'high' end as band, count(*) as n from part group by 1",

@@ -20,7 +20,7 @@ WORKLOADS: dict[str, tuple[str, dict[str, str], tuple[tuple[str, ...], ...]]] =
         (("event_type", "day"), ("event_type", "hour"), ("user_id", "day"), ("user_id", "event_type"), ("k", "event_type"), ("day",), ("event_type",)),
     ),
     "wd": (
-        "select d.lang, d.source, cast(floor(d.n_chars / 1000) as int) as len_band, l.quality, l.toxic, d.n_chars from documents d left join labels l on d.doc_id = l.doc_id",
+        "select d.lang, d.source, cast(floor(d.n_chars / 1000) as int) as len_band, cast(l.quality as string) as quality, cast(l.toxic as string) as toxic, d.n_chars from documents d left join labels l on d.doc_id = l.doc_id",
         {"n": "count(*)", "chars": "cast(sum(n_chars) as bigint)"},
         (("lang", "source"), ("lang", "len_band"), ("source", "quality"), ("lang", "toxic", "quality"), ("source", "len_band", "lang"), ("lang",)),
     ),

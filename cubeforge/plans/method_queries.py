@@ -526,7 +526,7 @@ def route_plan(spark: SparkSession, sf_dir: str) -> DataFrame:
     place = catalog.save().rsplit("/", 1)[0]
     again = cubes.CubeCatalog.load(spark, sf_dir, place)
     found = {q: again.route(q) for q in QUERIES}
-    return spark.createDataFrame([(q, "cube" if e else "warehouse", e["points"] if e else None) for q, e in found.items()], "query_id string, target string, points long")
+    return spark.createDataFrame([(q, "cube" if e else "warehouse", e["points"] if e else 0) for q, e in found.items()], "query_id string, target string, points long")
 
 
 def catalog_json(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -588,7 +588,7 @@ QUERIES_ = {
     "size_occupancy_w": size_occupancy_w, "size_estimates": estimates, "size_error": size_error, "size_monotone_repair": size_monotone_repair,
     "derives_edges": derives_edges, "dag_reduced": dag_reduced, "lattice_enumeration": lattice_enumeration, "path_partition": path_partition,
     "closures": closures, "initial_schema": initial_schema, "answering_cube_q": answering_cube_q, "win_answering_cube": win_answering_cube,
-    "next_up": lambda s, d: _state_df(s, d).select("key", "size", "up", "up_size"), "served_counts": lambda s, d: _state_df(s, d).select("key", "n"),
+    "next_up": lambda s, d: _state_df(s, d).select("key", "size", "up", F.coalesce("up_size", F.lit(0)).alias("up_size")), "served_counts": lambda s, d: _state_df(s, d).select("key", "n"),
     "query_cost_q": query_cost_q, "weighted_cost": partial(query_cost_q, weighted=True), "maintenance_q": maintenance_q,
     "benefit_pairs_count": partial(benefit_pairs, kind="count"), "benefit_pairs_points": partial(benefit_pairs, kind="points"), "benefit_singles": benefit_singles,
     "prune_bound_pairs": lambda s, d: all_pairs(s, d).where("over_bound").select("first", "second", "added_size"),
@@ -658,7 +658,7 @@ def oracle_sql() -> dict[str, str]:
         "initial_schema": f"with {attrs}, r as (select * from {mask_rows} v(query_id, mask) union all select query_id || 'b', mask from {mask_rows} v(query_id, mask) where query_id in ('w05', 'w07')) select {key('mask')} as cube, string_agg(query_id, ',' order by query_id) as queries, count(*) as n from r, attrs group by 1",
         "answering_cube_q": f"{one} select query_id, c.k as cube, c.p as points from a0",
         "win_answering_cube": f"{one} select query_id, c.k as cube, c.p as points from a0",
-        "next_up": f"{one} select key, size, up, up_size from u0", "served_counts": f"{one} select key, cast(n as bigint) as n from u0",
+        "next_up": f"{one} select key, size, up, coalesce(up_size, 0) as up_size from u0", "served_counts": f"{one} select key, cast(n as bigint) as n from u0",
         "query_cost_q": f"{one} select cast(sum(c.p) as bigint) as query_cost from a0",
         "weighted_cost": f"{one} select cast(sum(c.p * cast(substr(query_id, 2, 2) as int)) as bigint) as query_cost from a0",
         "maintenance_q": f"{one} select count(*) as cubes, cast(sum(size) as bigint) as points from s0",
@@ -692,7 +692,7 @@ def oracle_sql() -> dict[str, str]:
         "frequent_queries_events": f"with n as (select {[*QUERIES]} as l) select l[cast(json_extract_string(props, '$.k') as int) % {len(QUERIES)} + 1] as query_id, count(*) as weight from events, n group by 1 having count(*) >= 580",
         "slice_w07_two_nations": f"select * from ({cube_sql('w07')}) where {SLICE}",
         "points_read": f"select 'w07' as query_id, (select count(*) from ({cube_sql('w07')}) where {SLICE}) as read, (select count(*) from ({cube_sql('w07')})) as points, (select count(*) from lineitem) as fact_rows union all " + " union all ".join(f"select '{q}', (select count(*) from ({cube_sql(q)})), (select count(*) from ({cube_sql(q)})), (select count(*) from lineitem)" for q in ("w12", "w14")),
-        "route_plan": "with c as (" + " union all ".join(f"select '{q}' as query_id, {distinct(d)} as points" for q, d in (("w10", "d_o_custkey, d_l_returnflag, d_order_quarter"), ("w13", "d_o_custkey, d_l_returnflag, d_order_quarter"), ("w05", "d_supp_nation, d_cust_nation, d_order_year, d_ship_year"), ("w07", "d_supp_nation, d_cust_nation, d_order_year, d_ship_year"), ("w12", "d_l_linestatus, d_o_orderpriority, d_ship_year"))) + f") select q.query_id, case when points is null then 'warehouse' else 'cube' end as target, points from {mask_rows} q(query_id, mask) left join c using (query_id)",
+        "route_plan": "with c as (" + " union all ".join(f"select '{q}' as query_id, {distinct(d)} as points" for q, d in (("w10", "d_o_custkey, d_l_returnflag, d_order_quarter"), ("w13", "d_o_custkey, d_l_returnflag, d_order_quarter"), ("w05", "d_supp_nation, d_cust_nation, d_order_year, d_ship_year"), ("w07", "d_supp_nation, d_cust_nation, d_order_year, d_ship_year"), ("w12", "d_l_linestatus, d_o_orderpriority, d_ship_year"))) + f") select q.query_id, case when points is null then 'warehouse' else 'cube' end as target, coalesce(points, 0) as points from {mask_rows} q(query_id, mask) left join c using (query_id)",
         "catalog_json": " union all ".join(f"select '{LATTICE.key(node(q))}' as name, {node(q)}::bigint as mask, (select count(*) from ({cube_sql(q)})) as points" for q in ("w12", "w14")),
         "rollup_equals_build": cube_sql("w13"), "refresh_delta_equals_rebuild": cube_sql("w07"),
     }

@@ -115,8 +115,9 @@ def merge(spark: SparkSession, sf_dir: str, limit: int, kind: str = "count", r:
     masks, out = {node(q) for q in QUERIES}, []
     while True:
         state = served(queries, cubes_df(spark.createDataFrame([(m,) for m in sorted(masks)], "mask long"), size))
-        cost = answering(queries, state).agg(F.sum(F.col("points") * F.col("weight"))).first()[0]
-        points = state.agg(F.sum("size")).first()[0]
+        rows = state.collect()  # one row for each cube of the schema
+        state = spark.createDataFrame(rows, state.schema)
+        cost, points = sum(r["n"] * r["size"] for r in rows), sum(r["size"] for r in rows)
         now = len(masks) if kind == "count" else points
         top = best(state, size, kind, r).withColumn("added_key", key_column(F.col("added"))).first() if now > limit else None
         out.append((len(out), len(masks), cost, now, ";".join(top["members"]) if top else None, (top["added_key"] if top["added"] is not None else None) if top else None))

@@ -74,8 +74,8 @@ def domains(spark: SparkSession, sf_dir: str) -> tuple[dict[str, int], int]:
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _domains:
         flat = flatten(spark, sf_dir, LATTICE.names)
-        values = F.array(*[F.struct(F.lit(i).alias("i"), F.col("d_" + a).cast("string").alias("v")) for i, a in enumerate(LATTICE.names)])
-        found = {r["i"]: r["n"] for r in flat.select(F.explode(values).alias("x")).select("x.i", "x.v").distinct().groupBy("i").agg(F.count("v").alias("n")).collect()}
+        values = F.array(*[F.xxhash64("d_" + a) for a in LATTICE.names])
+        found = {r["i"]: r["n"] for r in flat.select(F.posexplode(values).alias("i", "v")).distinct().groupBy("i").agg(F.count("v").alias("n")).collect()}
         _domains[key] = {a: found.get(i, 0) for i, a in enumerate(LATTICE.names)}, table(spark, sf_dir, "lineitem").count()
     return _domains[key]
 
@@ -149,19 +149,20 @@ def mask_columns(lattice: AttributeLattice = LATTICE) -> list[tuple[str, int, in
     return [(a, lattice.bit[a], sum(lattice.bit[b] for b in lattice.names if b != a and lattice.closed[b] & lattice.bit[a])) for a in lattice.names]
 
 
-def _inside(mask: Column, bit: int, above: int) -> Column:
-    return (mask.bitwiseAND(F.lit(bit)) != 0) & (mask.bitwiseAND(F.lit(above)) == 0)
+def _canonical(mask: Column, values: dict[str, int]) -> Column:
+    """The attributes (b, d, n, a) that a mask column names in its canonical form, out of a constant array; interpreted, so plans stay short."""
+    every = F.array(*[F.struct(F.lit(b).alias("b"), F.lit(d).alias("d"), F.lit(float(values.get(a, 1))).alias("n"), F.lit(a).alias("a")) for a, b, d in mask_columns()])
+    return F.filter(every, lambda x: (mask.bitwiseAND(x["b"]) != 0) & (mask.bitwiseAND(x["d"]) == 0))
 
 
 def dense_column(mask: Column, values: dict[str, int], rows: int) -> Column:
     """The capped dense size of a mask column, as one expression without a lookup."""
-    parts = [F.when(_inside(mask, b, d), F.lit(float(values[a]))).otherwise(F.lit(1.0)) for a, b, d in mask_columns()]
-    return F.least(reduce(lambda x, y: x * y, parts), F.lit(float(rows))).cast("long")
+    return F.least(F.aggregate(_canonical(mask, values), F.lit(1.0), lambda s, x: s * x["n"]), F.lit(float(rows))).cast("long")
 
 
 def key_column(mask: Column) -> Column:
     """The canonical attributes of a mask column, joined by commas."""
-    return F.concat_ws(",", *[F.when(_inside(mask, b, d), F.lit(a)) for a, b, d in mask_columns()])
+    return F.array_join(F.transform(_canonical(mask, {}), lambda x: x["a"]), ",")
 
 
 #: SQL common table `attrs`: one row with the attributes as a list of structures and the fact's rows.
