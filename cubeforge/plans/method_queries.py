@@ -109,7 +109,7 @@ def all_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     x, y = s.alias("x"), s.alias("y")
     low = F.expr("x.mask & ~y.mask = 0 or y.mask & ~x.mask = 0")
     bound = F.least(F.coalesce("x.up_size", F.lit(10**18)), F.coalesce("y.up_size", F.lit(10**18)))
-    added = size(F.col("x.mask").bitwiseOR(F.col("y.mask")))
+    added = size("x.mask | y.mask")
     return x.join(y, F.col("x.key") < F.col("y.key")).select(F.col("x.key").alias("first"), F.col("y.key").alias("second"), added.alias("added_size"), low.alias("comparable"), (added >= bound).alias("over_bound"))
 
 
@@ -209,7 +209,7 @@ def lattice_small(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def lattice_enumeration(spark: SparkSession, sf_dir: str) -> DataFrame:
     n = lattice_small(spark, sf_dir)
-    return n.select(sizing.key_column(F.col("mask")).alias("cube"), F.bit_count("mask").cast("int").alias("n_bits"))
+    return n.select(sizing.key_column("mask").alias("cube"), F.bit_count("mask").cast("int").alias("n_bits"))
 
 
 def path_partition(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -227,7 +227,7 @@ def initial_schema(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Distinct cubes of the queries with how many queries share one."""
     q = search_df.queries_df(spark)
     q = q.unionByName(q.where("query_id in ('w05', 'w07')").withColumn("query_id", F.concat("query_id", F.lit("b"))))
-    return q.groupBy("mask").agg(F.array_join(F.array_sort(F.collect_list("query_id")), ",").alias("queries"), F.count("*").alias("n")).select(sizing.key_column(F.col("mask")).alias("cube"), "queries", "n")
+    return q.groupBy("mask").agg(F.array_join(F.array_sort(F.collect_list("query_id")), ",").alias("queries"), F.count("*").alias("n")).select(sizing.key_column("mask").alias("cube"), "queries", "n")
 
 
 def baseline(spark: SparkSession, sf_dir: str, which: str) -> DataFrame:
@@ -354,9 +354,8 @@ def pairwise_condition(spark: SparkSession, sf_dir: str, everywhere: bool = Fals
     size = search_df.size_by_domains(spark, sf_dir)
     free = lambda a, b: F.expr(f"{a}.mask & ~{b}.mask <> 0 and {b}.mask & ~{a}.mask <> 0 and {a}.key < {b}.key")
     t = s.alias("a").join(s.alias("b"), free("a", "b")).join(s.alias("c"), free("b", "c") & F.expr("a.mask & ~c.mask <> 0 and c.mask & ~a.mask <> 0"))
-    m = [F.col(f"{x}.mask") for x in "abc"]
-    pairs = sum((size(x.bitwiseOR(y)) for x, y in itertools.combinations(m, 2)), F.lit(0).cast("long")) * 2
-    whole = size(m[0].bitwiseOR(m[1]).bitwiseOR(m[2])) * 4
+    pairs = sum((size(f"{x}.mask | {y}.mask") for x, y in itertools.combinations("abc", 2)), F.lit(0).cast("long")) * 2
+    whole = size("a.mask | b.mask | c.mask") * 4
     return t.agg(F.count("*").alias("triples"), F.count_if(whole >= pairs).alias("holds"))
 
 

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from cubeforge.plans.sizing import dense_column, domains, key_column
 from cubeforge.plans.workload import QUERIES, node
 
-SizeColumn = Callable[[Column], Column]
+SizeColumn = Callable[[str], Column]
 
 
 def score() -> Column:
@@ -38,7 +38,7 @@ def size_by_domains(spark: SparkSession, sf_dir: str) -> SizeColumn:
 
 def cubes_df(masks: DataFrame, size: SizeColumn) -> DataFrame:
     """(key, mask, size) of each distinct mask."""
-    return masks.select("mask").distinct().select(key_column(F.col("mask")).alias("key"), "mask", size(F.col("mask")).alias("size"))
+    return masks.select("mask").distinct().select(key_column("mask").alias("key"), "mask", size("mask").alias("size"))
 
 
 def smallest(joined: DataFrame, by: list[str]) -> DataFrame:
@@ -95,7 +95,7 @@ def levels(state: DataFrame, size: SizeColumn, kind: str = "count", r: int = 2)
             F.col("s.bound").bitwiseOR(F.col("c.mask")).alias("bound"), F.least("s.least_up", F.coalesce("c.up_size", F.lit(2**62))).alias("least_up"),
             (F.col("s.n") + F.col("c.n")).alias("n"), (F.col("s.weighted") + F.col("c.n") * F.col("c.size")).alias("weighted"), (F.col("s.total") + F.col("c.size")).alias("total"),
         )
-        level = grown.withColumn("added_size", size(F.col("bound"))).where("added_size < least_up")
+        level = grown.withColumn("added_size", size("bound")).where("added_size < least_up")
         saving = F.lit(k - 1).cast("long") if kind == "count" else F.col("total") - F.col("added_size")
         scored = level.select("members", "masks", F.col("bound").alias("added"), "added_size", saving.alias("saving"), (F.col("n") * F.col("added_size") - F.col("weighted")).alias("increase")).withColumn("score", score())
         out = scored if out is None else out.unionByName(scored)
@@ -119,7 +119,7 @@ def merge(spark: SparkSession, sf_dir: str, limit: int, kind: str = "count", r:
         state = spark.createDataFrame(rows, state.schema)
         cost, points = sum(r["n"] * r["size"] for r in rows), sum(r["size"] for r in rows)
         now = len(masks) if kind == "count" else points
-        top = best(state, size, kind, r).withColumn("added_key", key_column(F.col("added"))).first() if now > limit else None
+        top = best(state, size, kind, r).withColumn("added_key", key_column("added")).first() if now > limit else None
         out.append((len(out), len(masks), cost, now, ";".join(top["members"]) if top else None, (top["added_key"] if top["added"] is not None else None) if top else None))
         if top is None:
             return out

@@ -149,20 +149,20 @@ def mask_columns(lattice: AttributeLattice = LATTICE) -> list[tuple[str, int, in
     return [(a, lattice.bit[a], sum(lattice.bit[b] for b in lattice.names if b != a and lattice.closed[b] & lattice.bit[a])) for a in lattice.names]
 
 
-def _canonical(mask: Column, values: dict[str, int]) -> Column:
-    """The attributes (b, d, n, a) that a mask column names in its canonical form, out of a constant array; interpreted, so plans stay short."""
-    every = F.array(*[F.struct(F.lit(b).alias("b"), F.lit(d).alias("d"), F.lit(float(values.get(a, 1))).alias("n"), F.lit(a).alias("a")) for a, b, d in mask_columns()])
-    return F.filter(every, lambda x: (mask.bitwiseAND(x["b"]) != 0) & (mask.bitwiseAND(x["d"]) == 0))
+def _canonical(mask: str, values: dict[str, int]) -> str:
+    """SQL for the attributes that a mask names in its canonical form, out of a constant array; interpreted, so plans stay short."""
+    every = ", ".join(f"named_struct('b', {b}L, 'd', {d}L, 'n', {float(values.get(a, 1))}D, 'a', '{a}')" for a, b, d in mask_columns())
+    return f"filter(array({every}), w_ -> (({mask}) & w_.b) <> 0 and (({mask}) & w_.d) = 0)"
 
 
-def dense_column(mask: Column, values: dict[str, int], rows: int) -> Column:
-    """The capped dense size of a mask column, as one expression without a lookup."""
-    return F.least(F.aggregate(_canonical(mask, values), F.lit(1.0), lambda s, x: s * x["n"]), F.lit(float(rows))).cast("long")
+def dense_column(mask: str, values: dict[str, int], rows: int) -> Column:
+    """The capped dense size of a mask (SQL text), as one expression without a lookup."""
+    return F.expr(f"cast(least(aggregate({_canonical(mask, values)}, 1.0D, (s_, w_) -> s_ * w_.n), {float(rows)}D) as long)")
 
 
-def key_column(mask: Column) -> Column:
-    """The canonical attributes of a mask column, joined by commas."""
-    return F.array_join(F.transform(_canonical(mask, {}), lambda x: x["a"]), ",")
+def key_column(mask: str) -> Column:
+    """The canonical attributes of a mask (SQL text), joined by commas."""
+    return F.expr(f"array_join(transform({_canonical(mask, {})}, w_ -> w_.a), ',')")
 
 
 #: SQL common table `attrs`: one row with the attributes as a list of structures and the fact's rows.
