@@ -2,34 +2,38 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable
 
 import numpy as np
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from cubeforge.sources.storage import place_for
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that the driver and all executors share: spark.checkpoint.dir where the cluster sets it."""
-    place = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not place:
-        place = tempfile.mkdtemp(prefix="cubeforge-checkpoints-")
-        spark.sparkContext.setCheckpointDir(place)
-    return place
-
-
 def stored(df: DataFrame, label: str) -> DataFrame:
     """Write a result once into the shared folder and read it back: lineage ends and a lost executor costs no recomputation."""
     spark = df.sparkSession
-    place = f"{shared_dir(spark)}/cubeforge-{label}-{uuid.uuid4().hex}"
+    place = place_for(spark, label)
     df.write.parquet(place)
-    return spark.read.schema(df.schema).parquet(place)
+    # The driver's collector is what lets Spark delete the shuffle files of the finished job.
+    spark._jvm.System.gc()
+    out = spark.read.schema(df.schema).parquet(place)
+    out.stored_at = place
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete stored tables that nothing reads any more."""
+    for t in tables:
+        spark, place = t.sparkSession, getattr(t, "stored_at", None)
+        if place:
+            path = spark._jvm.org.apache.hadoop.fs.Path(place)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def crc_bucket(doc_id: Column, modulus: int) -> Column:
@@ -49,12 +53,12 @@ def filter_place(key: Column) -> Column:
     return F.pmod(F.xxhash64(key), F.lit(FILTER_BITS))
 
 
-def key_filter(keys: Column, rows: DataFrame) -> np.ndarray:
+def key_filter(keys: Column, rows: DataFrame, hashed: bool = False) -> np.ndarray:
     """A bitmap of a fixed 8 MB, whatever the input's size, with the places of all keys; it lets through too much, never too little.
 
     A scan that tests it before a join moves few rows while the keys are few; a full bitmap leaves the join as it was.
     """
-    place = filter_place(keys) + 1
+    place = (F.pmod(keys, F.lit(FILTER_BITS)) if hashed else filter_place(keys)) + 1
     parts = rows.select(place.alias("p")).groupBy(F.bitmap_bucket_number("p").alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("p")).alias("bits"))
     out = np.zeros(FILTER_BITS // 8, np.uint8)
     for r in parts.toLocalIterator():
@@ -66,13 +70,27 @@ def may_hold(bitmap: np.ndarray, place: np.ndarray) -> np.ndarray:
     return (bitmap[place >> 3] >> (place & 7).astype(np.uint8)) & 1 > 0
 
 
+def join_classes(rows: DataFrame, named: DataFrame, keys: list[str], size: str) -> DataFrame:
+    """`rows` joined to their class in `named` (one row for each value of `keys`, with its number of rows in `size`).
+
+    Classes with more than a thousandth of all rows, of which there are fewer than a thousand, are joined by broadcast, so
+    that no task holds a hot class; the others by shuffle.
+    """
+    total = named.agg(F.sum(size)).first()[0] or 0
+    hot = F.broadcast(named.where(F.col(size) * 1000 > total))
+    cold = rows.join(hot.select(*keys), keys, "left_anti").join(named.where(F.col(size) * 1000 <= total), keys)
+    return rows.join(hot, keys).unionByName(cold)
+
+
 def components(edges: DataFrame, label: str) -> DataFrame:
     """(id, component_id) of each node of the undirected edges (a, b), by alternating star contractions.
 
-    Each round is one table in the shared folder, so no lineage grows and nothing is collected; the rounds needed
-    grow with the logarithm of the longest chain. Null ends and loops are ignored.
+    Each round is one table in the shared folder, which replaces the last one; nothing is collected, and the rounds
+    needed grow with the logarithm of the longest chain. Null ends and loops are ignored.
     """
     e = stored(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u > v").distinct(), label)
+    mark = lambda d: d.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
+    seen = mark(e)
     while True:
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
@@ -81,50 +99,75 @@ def components(edges: DataFrame, label: str) -> DataFrame:
         small = large.join(low, "u")
         small = small.select(F.col("v").alias("u"), F.col("m").alias("v")).where("u > v").unionByName(low.select("u", F.col("m").alias("v"))).distinct()
         new = stored(small, label)
-        mark = lambda d: d.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
-        if mark(new) == mark(e):
-            break
+        now = mark(new)
+        discard(e)
         e = new
+        if now == seen:
+            break
+        seen = now
     ends = e.select(F.col("u").alias("id"), F.col("v").alias("component_id"))
     return ends.unionByName(ends.select(F.col("component_id").alias("id"), "component_id").distinct())
 
 
-def clusters(blocks: DataFrame, verify: Callable[[DataFrame], DataFrame], label: str, percent: int = 80, rounds: int = 3) -> DataFrame:
+#: Blocks of at most so many sets are compared pair by pair, larger ones are cut by rare shingles first.
+SMALL_BLOCK = 16
+
+
+def clusters(blocks: DataFrame, verify: Callable[[DataFrame], DataFrame], sets: DataFrame, label: str, percent: int = 80) -> DataFrame:
     """(id, component_id) of the exact components of all links between ids (long) that share a block `h` of (id, n, h).
 
-    `verify` keeps the true links (a, b) of candidate pairs (a, b); `n` is a set's size, used to leave out pairs that are
-    too unequal. A block's members meet one pivot of it first. What the links found so far hold together needs no further
-    pair: a large group of near copies costs about one pair for each member. Pairs of a block in different components
-    are left; while they are many, further pivots are tried, and at last each of them is verified, so that no link
-    between components is missed.
+    `verify` keeps the true links (a, b) of candidate pairs (a, b); `n` is a set's size, `sets` holds (id, shingles). A
+    block's members meet one pivot of it first: what the links found hold together needs no further pair, so a large
+    group of near copies costs about one pair for each member. Blocks that still hold several components are compared
+    pair by pair while they are small. Larger ones hold sets that share something common; their members meet anew by
+    their rarest shingles, as counted over these members. Two sets as similar as `percent` share one of the first
+    n - ceil(percent n) + 1 in any order, so no link is lost, and what made the blocks large comes last in this order.
     """
-    blocks = stored(blocks, f"{label}-blocks")
-    pivots = blocks.groupBy("h").agg(F.min("id").alias("p"), F.count("*").alias("c")).where("c > 1").select("h", "p")
-    shared = stored(blocks.join(pivots, "h"), f"{label}-shared")
-    links = stored(verify(stored(shared.where("id <> p").select(F.col("p").alias("a"), F.col("id").alias("b")).distinct(), f"{label}-pairs")), f"{label}-links")
-    found = components(links, label)
-    for turn in range(1, rounds + 1):
-        named = shared.join(found, "id", "left").select("h", "id", "n", F.coalesce("component_id", "id").alias("c"))
-        mixed = named.groupBy("h").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("h")
-        mixed = stored(named.join(mixed, "h"), f"{label}-mixed")
-        rows = mixed.count()
-        if not rows:
-            break
-        each = mixed.groupBy("h", "c").agg(F.count("*").cast("double").alias("k"))
-        left = each.groupBy("h").agg(F.sum("k").alias("k"), F.sum(F.col("k") * F.col("k")).alias("kk")).agg(F.sum(F.col("k") * F.col("k") - F.col("kk"))).first()[0] / 2
-        last = turn == rounds or left <= 4 * rows
-        a, b = mixed.alias("a"), mixed.alias("b")
-        if last:
-            near = (F.col("a.h") == F.col("b.h")) & (F.col("a.c") < F.col("b.c")) & (100 * F.col("a.n") >= percent * F.col("b.n")) & (100 * F.col("b.n") >= percent * F.col("a.n"))
-            pairs = a.join(b, near).select(F.col("a.id").alias("a"), F.col("b.id").alias("b")).distinct()
-        else:
-            order = F.xxhash64("id", F.lit(turn))
-            pivot = mixed.groupBy("h").agg(F.min_by("id", order).alias("p"), F.min_by("c", order).alias("pc"))
-            pairs = mixed.join(pivot, "h").where("c <> pc").select(F.col("p").alias("a"), F.col("id").alias("b")).distinct()
-        fresh = stored(verify(stored(pairs, f"{label}-pairs")), f"{label}-links")
-        if not fresh.isEmpty():
-            links = links.unionByName(fresh)
-            found = components(links, label)
-        if last:
-            break
+    shared = stored(blocks.join(blocks.groupBy("h").agg(F.min("id").alias("p"), F.max("id").alias("q")).where("p < q").select("h", "p"), "h"), f"{label}-shared")
+    tables = [shared]
+    links = None
+
+    def linked(pairs: DataFrame) -> DataFrame:
+        nonlocal links
+        pairs = stored(pairs.distinct(), f"{label}-pairs")
+        fresh = stored(verify(pairs), f"{label}-links")
+        discard(pairs)
+        tables.append(fresh)
+        links = fresh if links is None else links.unionByName(fresh)
+        return components(links, label)
+
+    def pivots(rows: DataFrame) -> DataFrame:
+        return rows.where("id <> p").select(F.col("p").alias("a"), F.col("id").alias("b"))
+
+    def mixed(rows: DataFrame, found: DataFrame) -> DataFrame:
+        """Rows (h, id, n, c) of the blocks with more than one component, and the block's rows."""
+        named = rows.join(found, "id", "left").select("h", "id", "n", F.coalesce("component_id", "id").alias("c"))
+        several = named.groupBy("h").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count("*").alias("k")).where("lo <> hi").select("h", "k")
+        return stored(named.join(several, "h"), f"{label}-mixed")
+
+    def across(rows: DataFrame) -> DataFrame:
+        a, b = rows.alias("a"), rows.alias("b")
+        near = (F.col("a.h") == F.col("b.h")) & (F.col("a.c") < F.col("b.c")) & (100 * F.col("a.n") >= percent * F.col("b.n")) & (100 * F.col("b.n") >= percent * F.col("a.n"))
+        return a.join(b, near).select(F.col("a.id").alias("a"), F.col("b.id").alias("b"))
+
+    found = linked(pivots(shared))
+    left = mixed(shared, found)
+    tables.append(left)
+    large = left.where(F.col("k") > SMALL_BLOCK)
+    if not large.isEmpty():
+        each = sets.join(large.select("id", "n").distinct(), "id").select("id", "n", F.explode("shingles").alias("s"))
+        often = each.groupBy("s").agg(F.count("*").alias("f")).where("f > 1")
+        # A shingle that one member alone has makes no block, but takes its place in the order.
+        order = Window.partitionBy("id").orderBy(F.coalesce("f", F.lit(1)), "s")
+        first = each.join(often, "s", "left").withColumn("at", F.row_number().over(order)).where(f"at <= n - ceil({percent} * n / 100) + 1 and f is not null")
+        fine = first.select(F.col("s").alias("h"), "id", "n")
+        fine = stored(fine.join(fine.groupBy("h").agg(F.min("id").alias("p"), F.max("id").alias("q")).where("p < q").select("h", "p"), "h"), f"{label}-fine")
+        found = linked(pivots(fine))
+        again = mixed(fine, found)
+        tables += [fine, again]
+        rest = across(left.where(F.col("k") <= SMALL_BLOCK)).unionByName(across(again))
+    else:
+        rest = across(left)
+    found = stored(linked(rest), f"{label}-found")
+    discard(*tables)
     return found

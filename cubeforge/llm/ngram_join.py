@@ -1,14 +1,14 @@
 """Similarity join of documents on word-shingle sets by vertical partitioning of the global shingle order.
 
-Equal sets collapse into one representative. Shingles are ordered from rare to frequent by the occurrences, over all
-documents, of one of `BUCKETS` hash buckets (a histogram of fixed size, so that it may be broadcast), then by hash. Two
-sets can be similar only where the rare prefixes of this order meet. The order is cut into `FRAGMENTS` parts of equal
-occurrences; a pair's partial overlaps are counted in each part on its own and summed. Before, the sizes of `CELLS` hash
-cells of both sets bound the overlap from above, which settles most candidates without moving their sets. Links are contracted into
-components while candidates are searched, which spares the pairs within a group of near copies.
+Shingles are ordered by a hash of 64 bits, the same everywhere. Equal sets collapse into one representative. Two sets
+as similar as asked share one of the first fifth of their shingles in this order, which names the candidates; a block of
+many unlike sets is cut by its rare shingles (see `clusters`). The order is cut into `FRAGMENTS` ranges: a pair's partial
+overlaps are counted in each range on its own and summed. Before, the sizes of `CELLS` hash cells of both sets bound the
+overlap from above, which settles most candidates without moving their sets. Whole sets are kept only of representatives
+that meet another one in a block.
 
 Documents without words have an empty set, no links and themselves as component. A repeated row gives a repeated
-result. Null ids take no part in links. An empty table gives an empty result.
+result. Null ids take no part in links. An empty table gives an empty result. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -17,155 +17,134 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from cubeforge.llm import textscan as ts
-from cubeforge.llm.common import clusters, filter_place, key_filter, may_hold, stored, table
+from cubeforge.llm.common import FILTER_BITS, clusters, discard, join_classes, key_filter, may_hold, stored, table
 
 FRAGMENTS = 8
-BUCKETS = 1 << 18
-CELLS = 256
+CELLS = 128
 
 
-def shingle_sets(docs: DataFrame, n: int = 5, key: str = "doc_id") -> DataFrame:
-    """(key, n_shingles, s1, s2, shingles) with a signature of 128 bits of each set."""
+
+def lists_of(arrays: list[np.ndarray]) -> pa.ListArray:
+    flat = ts.signed(np.concatenate(arrays)) if arrays else np.zeros(0, np.int64)
+    return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum([len(a) for a in arrays]))).astype(np.int32)), pa.array(flat))
+
+
+def signatures(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(size, two hashes) of each set; the hashes are sums of mixed shingles, 128 bits together."""
+    size = np.array([len(s) for s in sets], dtype=np.int64)
+    s1 = np.array([int(ts.mix(s).sum()) for s in sets], dtype=np.uint64)
+    s2 = np.array([int(ts.mix(s ^ ts.U(0x9E3779B97F4A7C15)).sum()) for s in sets], dtype=np.uint64)
+    return size, ts.signed(s1), ts.signed(s2)
+
+
+def text_hash(text: Column) -> Column:
+    return F.xxhash64(F.coalesce(text.cast("string"), F.lit("")))
+
+
+def light_rows(docs: DataFrame, n: int, percent: int) -> DataFrame:
+    """(doc_id, t, n_shingles, s1, s2, prefix): the set's size, signature and first shingles in the global order."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in ts.slices(batches):
-            h, bounds = ts.words(*ts.buffers(part.column("text")))
-            sets = ts.shingle_sets(h, bounds, n)
-            size = np.array([len(s) for s in sets], dtype=np.int64)
-            s1 = np.array([int(ts.mix(s).sum()) for s in sets], dtype=np.uint64)
-            s2 = np.array([int(ts.mix(s ^ ts.U(0x9E3779B97F4A7C15)).sum()) for s in sets], dtype=np.uint64)
-            flat = ts.signed(np.concatenate(sets)) if len(sets) else np.zeros(0, np.int64)
-            lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32)), pa.array(flat))
-            yield pa.RecordBatch.from_arrays([part.column(key), pa.array(size), pa.array(ts.signed(s1)), pa.array(ts.signed(s2)), lists], [key, "n_shingles", "s1", "s2", "shingles"])
+            sets = ts.shingle_sets(*ts.words(*ts.buffers(part.column("text"))), n)
+            size, s1, s2 = signatures(sets)
+            prefix = lists_of([s[: len(s) - -(-percent * len(s) // 100) + 1] for s in sets])
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("t"), pa.array(size), pa.array(s1), pa.array(s2), prefix], ["doc_id", "t", "n_shingles", "s1", "s2", "prefix"])
 
-    rows = docs.select(docs[key], docs["text"].cast("string").alias("text"))
-    return rows.mapInArrow(run, f"{key} {rows.schema[key].dataType.simpleString()}, n_shingles long, s1 long, s2 long, shingles array<long>")
+    rows = docs.select(docs["doc_id"], text_hash(docs["text"]).alias("t"), docs["text"].cast("string").alias("text"))
+    return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, t long, n_shingles long, s1 long, s2 long, prefix array<long>")
 
 
-def occurrences(sets: DataFrame) -> np.ndarray:
-    """How many sets' shingles fall into each bucket; at most `BUCKETS` numbers for each task and on the driver."""
+def whole_sets(docs: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
+    """(id, n, cells, shingles) of the representatives (id, low, s1, s2) in `wanted`, from their texts.
+
+    Texts are filtered by a bitmap of the wanted ids, of fixed size, before anything is hashed or moved.
+    """
+    bitmap = docs.sparkSession.sparkContext.broadcast(key_filter(F.col("low"), wanted))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        n = np.zeros(BUCKETS, np.int64)
-        for batch in batches:
-            flat = np.asarray(batch.column("shingles").flatten()).view(np.uint64)
-            n += np.bincount((flat % ts.U(BUCKETS)).astype(np.int64), minlength=BUCKETS)
-        some = np.flatnonzero(n)
-        for at in range(0, len(some), 10_000):
-            k = some[at : at + 10_000]
-            yield pa.RecordBatch.from_arrays([pa.array(k.astype(np.int32)), pa.array(n[k])], ["bucket", "n"])
-
-    found = sets.select("shingles").mapInArrow(run, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toPandas()
-    out = np.zeros(BUCKETS, np.int64)
-    out[found["bucket"].to_numpy(int)] = found["n"].to_numpy()
-    return out
-
-
-def _lists(batches: Iterator[pa.RecordBatch], step: int = 2000) -> Iterator[tuple]:
-    """(ids, sizes, shingles, number of the row of each shingle) of some rows at a time."""
-    for batch in batches:
-        for at in range(0, batch.num_rows, step):
-            part = batch.slice(at, step)
-            sizes = np.asarray(part.column("shingles").value_lengths()).astype(np.int64)
-            flat = np.asarray(part.column("shingles").flatten()).view(np.uint64)
-            yield np.asarray(part.column("id")), sizes, flat, np.repeat(np.arange(len(sizes)), sizes)
-
-
-def linked(own: DataFrame, kinds: DataFrame, counts: np.ndarray, percent: int = 80) -> DataFrame:
-    """(id, component_id) for those sets `own` (id long, shingles) that are listed in `kinds` (id), one of each kind."""
-    by_count = np.argsort(counts, kind="stable")
-    rank = np.empty(BUCKETS, np.uint32)
-    rank[by_count] = np.arange(BUCKETS, dtype=np.uint32)
-    part_of = np.empty(BUCKETS, np.int32)
-    part_of[by_count] = np.minimum((np.cumsum(counts[by_count]) - counts[by_count]) * FRAGMENTS // max(int(counts.sum()), 1), FRAGMENTS - 1)
-    shared = own.sparkSession.sparkContext.broadcast((rank, part_of))
-
-    def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rank, _ = shared.value
-        for ids, n, flat, row in _lists(batches):
-            order = np.lexsort((flat, rank[(flat % ts.U(BUCKETS)).astype(np.int64)], row))
-            place = np.arange(len(flat)) - np.repeat(np.cumsum(n) - n, n)
-            first = place <= (n + (percent * n) // -100)[row]
-            h, who = flat[order][first], row[first]
-            yield pa.RecordBatch.from_arrays([pa.array(ids[who]), pa.array(n[who]), pa.array(ts.signed(h))], ["id", "n", "h"])
-
-    def wanted_only(batches: Iterator[pa.RecordBatch], bitmap: np.ndarray) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            yield batch.filter(pa.array(may_hold(bitmap, np.asarray(batch.column("place")))))
+        kept = (b.filter(pa.array(may_hold(bitmap.value, np.asarray(b.column("place"))))) for b in batches)
+        for part in ts.slices(kept):
+            sets = ts.shingle_sets(*ts.words(*ts.buffers(part.column("text"))), n)
+            _, s1, s2 = signatures(sets)
+            cells = np.zeros((len(sets), CELLS), np.int32)
+            for i, s in enumerate(sets):
+                cells[i] = np.bincount((s >> ts.U(57)).astype(np.int64), minlength=CELLS)
+            bounds = pa.ListArray.from_arrays(pa.array(np.arange(0, cells.size + 1, CELLS, dtype=np.int32)), pa.array(cells.ravel()))
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(s1), pa.array(s2), bounds, lists_of(sets)], ["doc_id", "s1", "s2", "cells", "shingles"])
+
+    rows = docs.where("doc_id is not null").select("doc_id", F.col("text").cast("string").alias("text"), F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS)).alias("place"))
+    sets = rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, s1 long, s2 long, cells array<int>, shingles array<long>")
+    own = sets.withColumnRenamed("doc_id", "low").join(wanted, ["low", "s1", "s2"]).select("id", F.size("shingles").alias("n"), "cells", "shingles")
+    return own.dropDuplicates(["id"])
+
+
+def verifier(sets: DataFrame, percent: int):
+    """Keeps the pairs (a, b) whose overlap, summed over the fragments of the order, is large enough."""
 
     def verify(pairs: DataFrame) -> DataFrame:
-        return exact(stored(close(pairs), "close"))
-
-    def ends(pairs: DataFrame):
-        """The broadcast filter of the ids in pairs."""
-        both = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
-        return own.sparkSession.sparkContext.broadcast(key_filter(F.col("id"), both))
-
-    placed = own.select("id", "shingles", filter_place(F.col("id")).alias("place"))
-
-    def close(pairs: DataFrame) -> DataFrame:
-        """Pairs whose overlap may be large enough by the sizes of their cells."""
-        bitmap = ends(pairs)
-
-        def cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for ids, n, flat, row in _lists(wanted_only(batches, bitmap.value)):
-                sizes = np.bincount(row * CELLS + (flat >> ts.U(56)).astype(np.int64), minlength=len(ids) * CELLS).astype(np.int32)
-                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, len(sizes) + 1, CELLS, dtype=np.int32)), pa.array(sizes))
-                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(n), lists], ["id", "n", "cells"])
-
-        sizes = stored(placed.mapInArrow(cells, "id long, n long, cells array<int>"), "cells")
-        both = pairs.join(sizes.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("cells").alias("ca")), "a")
-        both = both.join(sizes.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("cells").alias("cb")), "b")
-        most = F.expr("aggregate(zip_with(ca, cb, (x, y) -> least(x, y)), 0L, (s, x) -> s + x)")
-        return both.where(100 * most >= percent * (F.col("na") + F.col("nb") - most)).select("a", "b")
-
-    def exact(pairs: DataFrame) -> DataFrame:
-        bitmap = ends(pairs)
-
-        def fragments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            _, part_of = shared.value
-            for ids, n, flat, row in _lists(wanted_only(batches, bitmap.value)):
-                cell = row * FRAGMENTS + part_of[(flat % ts.U(BUCKETS)).astype(np.int64)]
-                order = np.argsort(cell, kind="stable")
-                cells, start = np.unique(cell[order], return_index=True)
-                lists = pa.ListArray.from_arrays(pa.array(np.append(start, len(flat)).astype(np.int32)), pa.array(ts.signed(flat[order])))
-                who = cells // FRAGMENTS
-                yield pa.RecordBatch.from_arrays([pa.array(ids[who]), pa.array(n[who]), pa.array((cells % FRAGMENTS).astype(np.int32)), lists], ["id", "n", "f", "seg"])
-
-        parts = stored(placed.mapInArrow(fragments, "id long, n long, f int, seg array<long>"), "fragments")
-        left = pairs.join(parts.select(F.col("id").alias("a"), F.col("n").alias("na"), "f", F.col("seg").alias("sa")), "a")
+        light = sets.select("id", "n", "cells")
+        both = pairs.join(light.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("cells").alias("ca")), "a")
+        both = both.where(F.col("na") > 0).join(light.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("cells").alias("cb")), "b")
+        most = F.expr("aggregate(zip_with(ca, cb, (x, y) -> least(x, y)), 0, (s, x) -> s + x)")
+        close = stored(both.where(100 * most >= percent * (F.col("na") + F.col("nb") - most)).select("a", "b"), "ngram-close")
+        # The sign bit flips so that ranges of the unsigned order are ranges of the top bits.
+        fragment = F.expr(f"transform(sequence(0, {FRAGMENTS - 1}), f -> struct(f as f, filter(shingles, x -> shiftrightunsigned(x, {64 - (FRAGMENTS - 1).bit_length()}) = f) as seg))")
+        parts = sets.select("id", "n", F.explode(fragment).alias("p")).select("id", "n", "p.f", "p.seg")
+        left = close.join(parts.select(F.col("id").alias("a"), F.col("n").alias("na"), "f", F.col("seg").alias("sa")), "a")
         right = parts.select(F.col("id").alias("b"), F.col("n").alias("nb"), "f", F.col("seg").alias("sb"))
-        both = left.join(right, ["b", "f"]).where(f"100 * na >= {percent} * nb and 100 * nb >= {percent} * na")
-        partial = both.select("a", "b", "na", "nb", F.size(F.array_intersect("sa", "sb")).cast("long").alias("c"))
+        partial = left.join(right, ["b", "f"]).select("a", "b", "na", "nb", F.size(F.array_intersect("sa", "sb")).cast("long").alias("c"))
         total = partial.groupBy("a", "b", "na", "nb").agg(F.sum("c").alias("c"))
         return total.where(100 * F.col("c") >= percent * (F.col("na") + F.col("nb") - F.col("c"))).select("a", "b")
 
-    # Copies leave after the prefixes are cut, so that whole sets are never moved for it.
-    blocks = own.mapInArrow(prefixes, "id long, n long, h long").join(kinds.select("id"), "id", "left_semi")
-    return clusters(blocks, verify, "ngram", percent)
+    return verify
 
 
 def classes(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame:
     """(doc_id, n_shingles, component_id) for each row of `docs`."""
-    sets = stored(shingle_sets(docs, n).withColumn("id", F.monotonically_increasing_id()), "sets")
-    full = sets.where("n_shingles > 0 and doc_id is not null")
-    kinds = stored(full.groupBy("s1", "s2", "n_shingles").agg(F.min("doc_id").alias("low"), F.min("id").alias("id")), "representatives")
-    found = linked(sets.where("n_shingles > 0").select("id", "shingles"), kinds, occurrences(sets), percent)
+    return text_classes(docs, percent, n).drop("t")
+
+
+def text_classes(docs: DataFrame, percent: int, n: int) -> DataFrame:
+    """`classes` with a hash `t` of each row's text."""
+    light = stored(light_rows(docs, n, percent), "light")
+    full = light.where("n_shingles > 0 and doc_id is not null")
+    kinds = full.groupBy("s1", "s2", "n_shingles").agg(F.min("doc_id").alias("low"), F.count("*").alias("copies"))
+    kinds = stored(kinds.withColumn("id", F.monotonically_increasing_id()), "kinds")
+    blocks = join_classes(full, kinds, ["s1", "s2", "n_shingles"], "copies").where("doc_id = low")
+    blocks = stored(blocks.select("id", F.col("n_shingles").alias("n"), F.explode("prefix").alias("h")), "blocks")
+    meets = blocks.join(blocks.groupBy("h").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("h"), "h", "left_semi")
+    wanted = kinds.join(meets.select("id").distinct(), "id", "left_semi").select("id", "low", "s1", "s2")
+    sets = stored(whole_sets(docs, wanted, n), "whole-sets")
+    found = clusters(blocks, verifier(sets, percent), sets.select("id", "shingles"), "ngram", percent)
+    discard(blocks, sets)
     member = found.join(kinds, "id")
     named = member.join(member.groupBy("component_id").agg(F.min("low").alias("class")), "component_id").select("id", "class")
-    named = kinds.join(named, "id", "left").select("s1", "s2", "n_shingles", F.coalesce("class", "low").alias("class"))
-    out = sets.select("doc_id", "n_shingles", "s1", "s2").join(named, ["s1", "s2", "n_shingles"], "left")
-    return out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull() & (F.col("n_shingles") > 0), F.coalesce("class", "doc_id")).otherwise(F.col("doc_id")).alias("component_id"))
-
-
-def keep_one(docs: DataFrame, percent: int = 80) -> DataFrame:
-    """The documents without those that a document with a smaller id stands for."""
-    gone = classes(docs, percent).where("doc_id <> component_id").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    named = stored(kinds.join(named, "id", "left").select("s1", "s2", "n_shingles", "copies", F.coalesce("class", "low").alias("component_id")), "classes")
+    columns = ["doc_id", "n_shingles", "component_id", "t"]
+    alone = light.where("n_shingles = 0 or doc_id is null").withColumn("component_id", F.col("doc_id"))
+    return join_classes(full, named, ["s1", "s2", "n_shingles"], "copies").select(columns).unionByName(alone.select(columns))
+
+
+def keep_one(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame:
+    """The documents without those that another one stands for; all columns stay as they are.
+
+    Of each group the row with the smallest (id, text hash) stays, of equal rows one. Rows are told apart by id and
+    text, so a row that shares an id with a copy keeps its place. Rows without id or words stay.
+    """
+    t, mark = "_hash_of_text", "_stands"
+    found = text_classes(docs.select("doc_id", "text"), percent, n).where("doc_id is not null and n_shingles > 0").select("doc_id", "t", "component_id").distinct()
+    heads = found.groupBy("component_id").agg(F.min(F.struct("doc_id", "t")).alias("m"))
+    stands = found.join(heads, "component_id").select(F.col("doc_id").alias("_id"), F.col("t").alias("_t"), ((F.col("m.doc_id") == F.col("doc_id")) & (F.col("m.t") == F.col("t"))).alias(mark))
+    rows = docs.withColumn(t, text_hash(docs["text"]))
+    named = rows.where("doc_id is not null").join(stands, (F.col("doc_id") == F.col("_id")) & (F.col(t) == F.col("_t")), "left")
+    place = F.row_number().over(Window.partitionBy("doc_id", t).orderBy(F.lit(0)))
+    kept = named.withColumn("_place", place).where(F.col(mark).isNull() | (F.col(mark) & (F.col("_place") == 1)))
+    return kept.select(docs.columns).unionByName(rows.where("doc_id is null").select(docs.columns))
 
 
 def op6_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

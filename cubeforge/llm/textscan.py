@@ -61,7 +61,7 @@ def buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return off - off[0], raw
 
 
-def slices(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+def slices(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """The rows again in record batches of about `limit` bytes of text; a longer text makes a batch of its own."""
     for batch in batches:
         if not batch.num_rows:
@@ -77,10 +77,15 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = 4
 
 def words(off: np.ndarray, raw: np.ndarray, space: np.ndarray = SPACE, lower: np.ndarray = LOWER) -> tuple[np.ndarray, np.ndarray]:
     """(hash of each word, index of each document's first word, with the total at the end)."""
+    return placed_words(off, raw, space, lower)[:2]
+
+
+def placed_words(off: np.ndarray, raw: np.ndarray, space: np.ndarray = SPACE, lower: np.ndarray = LOWER) -> tuple:
+    """`words` with the first byte of each word."""
     n = len(raw)
     docs = len(off) - 1
     if not n:
-        return np.zeros(0, np.uint64), np.zeros(docs + 1, np.int64)
+        return np.zeros(0, np.uint64), np.zeros(docs + 1, np.int64), np.zeros(0, np.int64)
     inside = ~space[raw]
     first = inside.copy()
     first[1:] &= ~inside[:-1]
@@ -96,7 +101,7 @@ def words(off: np.ndarray, raw: np.ndarray, space: np.ndarray = SPACE, lower: np
     total[0] = 0
     np.cumsum(BYTE_VALUE[lower[raw]] * up[:n], out=total[1:])
     h = mix((total[end] - total[start]) * down[start] + (end - start).astype(np.uint64))
-    return h, np.searchsorted(start, off).astype(np.int64)
+    return h, np.searchsorted(start, off).astype(np.int64), start
 
 
 def ngrams(h: np.ndarray, n: int) -> np.ndarray:
