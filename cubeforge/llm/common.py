@@ -111,19 +111,27 @@ def components(edges: DataFrame, label: str) -> DataFrame:
 
 #: Blocks of at most so many sets are compared pair by pair, larger ones are cut by rare shingles first.
 SMALL_BLOCK = 16
+#: So often each set meets a pivot of one of its blocks.
+PIVOTS = 2
 
 
-def clusters(blocks: DataFrame, verify: Callable[[DataFrame], DataFrame], sets: DataFrame, label: str, percent: int = 80) -> DataFrame:
-    """(id, component_id) of the exact components of all links between ids (long) that share a block `h` of (id, n, h).
+def meeting(blocks: DataFrame, label: str) -> DataFrame:
+    """(h, id, n, p) of the blocks (h, id, n) with more than one set; p is the block's smallest id. One shuffle, written once."""
+    w = Window.partitionBy("h")
+    rows = blocks.select("h", "id", "n", F.min("id").over(w).alias("p"), F.max("id").over(w).alias("q"))
+    return stored(rows.where("p < q").drop("q"), label)
 
-    `verify` keeps the true links (a, b) of candidate pairs (a, b); `n` is a set's size, `sets` holds (id, shingles). A
-    block's members meet one pivot of it first: what the links found hold together needs no further pair, so a large
+
+def clusters(shared: DataFrame, verify: Callable[[DataFrame], DataFrame], sets: DataFrame, label: str, percent: int = 80) -> DataFrame:
+    """(id, component_id) of the exact components of all links between ids (long) that share a block `h` of `shared`, made by `meeting`.
+
+    `verify` keeps the true links (a, b) of candidate pairs (a, b); `n` is a set's size, `sets` holds (id, shingles). Each
+    set meets one pivot of one of its blocks first, and once more where that left blocks with several components: what the links found hold together needs no further pair, so a large
     group of near copies costs about one pair for each member. Blocks that still hold several components are compared
     pair by pair while they are small. Larger ones hold sets that share something common; their members meet anew by
     their rarest shingles, as counted over these members. Two sets as similar as `percent` share one of the first
     n - ceil(percent n) + 1 in any order, so no link is lost, and what made the blocks large comes last in this order.
     """
-    shared = stored(blocks.join(blocks.groupBy("h").agg(F.min("id").alias("p"), F.max("id").alias("q")).where("p < q").select("h", "p"), "h"), f"{label}-shared")
     tables = [shared]
     links = None
 
@@ -136,8 +144,23 @@ def clusters(blocks: DataFrame, verify: Callable[[DataFrame], DataFrame], sets:
         links = fresh if links is None else links.unionByName(fresh)
         return components(links, label)
 
-    def pivots(rows: DataFrame) -> DataFrame:
-        return rows.where("id <> p").select(F.col("p").alias("a"), F.col("id").alias("b"))
+    def settle(rows: DataFrame) -> DataFrame:
+        """Rows of `rows` (h, id, n) left in mixed blocks after each id met one pivot of one of its blocks, `PIVOTS` times."""
+        found = components(links, label) if links is not None else None
+        left = rows
+        for turn in range(PIVOTS):
+            if found is not None:
+                left = mixed(rows, found)
+                tables.append(left)
+            order = F.xxhash64("id", F.lit(turn)) if turn else F.col("id")
+            w = Window.partitionBy("h").orderBy(order).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+            own = F.col("id") if found is None else F.col("c")
+            met = left.select("h", "id", own.alias("c"), F.first("id").over(w).alias("p"), F.first(own).over(w).alias("pc")).where("c <> pc")
+            # Of the pivots in its blocks an id meets one; the same for most members of a group.
+            found = linked(met.groupBy("id").agg(F.min("p").alias("p")).select(F.col("p").alias("a"), F.col("id").alias("b")))
+        left = mixed(rows, found)
+        tables.append(left)
+        return left
 
     def mixed(rows: DataFrame, found: DataFrame) -> DataFrame:
         """Rows (h, id, n, c) of the blocks with more than one component, and the block's rows."""
@@ -150,9 +173,7 @@ def clusters(blocks: DataFrame, verify: Callable[[DataFrame], DataFrame], sets:
         near = (F.col("a.h") == F.col("b.h")) & (F.col("a.c") < F.col("b.c")) & (100 * F.col("a.n") >= percent * F.col("b.n")) & (100 * F.col("b.n") >= percent * F.col("a.n"))
         return a.join(b, near).select(F.col("a.id").alias("a"), F.col("b.id").alias("b"))
 
-    found = linked(pivots(shared))
-    left = mixed(shared, found)
-    tables.append(left)
+    left = settle(shared)
     large = left.where(F.col("k") > SMALL_BLOCK)
     if not large.isEmpty():
         each = sets.join(large.select("id", "n").distinct(), "id").select("id", "n", F.explode("shingles").alias("s"))
@@ -161,10 +182,9 @@ def clusters(blocks: DataFrame, verify: Callable[[DataFrame], DataFrame], sets:
         order = Window.partitionBy("id").orderBy(F.coalesce("f", F.lit(1)), "s")
         first = each.join(often, "s", "left").withColumn("at", F.row_number().over(order)).where(f"at <= n - ceil({percent} * n / 100) + 1 and f is not null")
         fine = first.select(F.col("s").alias("h"), "id", "n")
-        fine = stored(fine.join(fine.groupBy("h").agg(F.min("id").alias("p"), F.max("id").alias("q")).where("p < q").select("h", "p"), "h"), f"{label}-fine")
-        found = linked(pivots(fine))
-        again = mixed(fine, found)
-        tables += [fine, again]
+        fine = meeting(fine, f"{label}-fine")
+        tables.append(fine)
+        again = settle(fine)
         rest = across(left.where(F.col("k") <= SMALL_BLOCK)).unionByName(across(again))
     else:
         rest = across(left)

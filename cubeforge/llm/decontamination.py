@@ -63,11 +63,26 @@ def contamination(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
     return out
 
 
-def decontaminate(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
-    """The documents without those in which a test window occurs."""
-    bad = hits(docs, items, n).select("doc_id", "digest").distinct()
-    keyed = docs.withColumn("_digest", F.sha2("text", 256))
-    return keyed.join(bad, keyed["doc_id"].eqNullSafe(bad["doc_id"]) & keyed["_digest"].eqNullSafe(bad["digest"]), "left_anti").drop("_digest")
+def decontaminate(docs: DataFrame, items: DataFrame, n: int = 10, spans: bool = False) -> DataFrame:
+    """The documents without those in which a test window occurs, or all documents without the words of such windows.
+
+    Columns stay as they are, whatever their names. With `spans` a hit word goes with the separators before it.
+    """
+    digest = F.sha2(docs["text"].cast("string"), 256)
+    found = hits(docs, items, n)
+    if not spans:
+        bad = found.select(F.col("doc_id").alias("_id"), F.col("digest").alias("_hit")).distinct()
+        return docs.join(bad, docs["doc_id"].eqNullSafe(bad["_id"]) & digest.eqNullSafe(bad["_hit"]), "left_anti")
+    gone = found.groupBy(F.col("doc_id").alias("_id"), F.col("digest").alias("_hit")).agg(F.array_distinct(F.flatten(F.collect_list(F.expr("sequence(at, at + k - 1)")))).alias("_gone"))
+    named = docs.join(gone, docs["doc_id"].eqNullSafe(gone["_id"]) & digest.eqNullSafe(gone["_hit"]), "left")
+    word = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]"
+    word = r"(?:[A-Z]|" + word + ")+"
+    gaps = r"(?:(?![A-Z])[\x00-\x2F\x3A-\x60\x7B-\x7F])*"
+    parts = F.regexp_extract_all(docs["text"].cast("string"), F.lit(gaps + word), F.lit(0))
+    kept = F.filter(parts, lambda x, i: ~F.array_contains("_gone", i))
+    tail = F.regexp_extract(docs["text"].cast("string"), gaps + "$", 0)
+    text = F.when(F.col("_gone").isNull(), docs["text"]).otherwise(F.concat(F.array_join(kept, ""), tail))
+    return named.select(*[text.alias("text") if c == "text" else docs[c] for c in docs.columns])
 
 
 def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

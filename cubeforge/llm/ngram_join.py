@@ -1,6 +1,7 @@
 """Similarity join of documents on word-shingle sets by vertical partitioning of the global shingle order.
 
-Shingles are ordered by a hash of 64 bits, the same everywhere. Equal sets collapse into one representative. Two sets
+Shingles are ordered from rare to frequent, then by a hash of 64 bits; the list of frequent ones is of bounded size and
+cuts no shingle, it only orders them. Equal sets collapse into one representative. Two sets
 as similar as asked share one of the first fifth of their shingles in this order, which names the candidates; a block of
 many unlike sets is cut by its rare shingles (see `clusters`). The order is cut into `FRAGMENTS` ranges: a pair's partial
 overlaps are counted in each range on its own and summed. Before, the sizes of `CELLS` hash cells of both sets bound the
@@ -21,10 +22,12 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from cubeforge.llm import textscan as ts
-from cubeforge.llm.common import FILTER_BITS, clusters, discard, join_classes, key_filter, may_hold, stored, table
+from cubeforge.llm.common import FILTER_BITS, clusters, discard, join_classes, key_filter, may_hold, meeting, stored, table
 
 FRAGMENTS = 8
 CELLS = 128
+#: A shingle counts as frequent from so many occurrences on; so many are listed at most (16 bytes each), the most frequent first.
+OFTEN, LISTED = 4, 500_000
 
 
 
@@ -45,20 +48,44 @@ def text_hash(text: Column) -> Column:
     return F.xxhash64(F.coalesce(text.cast("string"), F.lit("")))
 
 
-def light_rows(docs: DataFrame, n: int, percent: int) -> DataFrame:
-    """(doc_id, t, n_shingles, s1, s2, prefix): the set's size, signature and first shingles in the global order."""
+def light_rows(docs: DataFrame, n: int, percent: int, often: tuple[np.ndarray, np.ndarray] | None = None) -> DataFrame:
+    """(doc_id, t, n_shingles, s1, s2, prefix): the set's size, signature and first shingles in the global order.
+
+    The order is by the counts of the `often` listed shingles, 0 for all others, then by hash.
+    """
+    listed = docs.sparkSession.sparkContext.broadcast(often) if often is not None and len(often[0]) else None
+
+    def first(s: np.ndarray) -> np.ndarray:
+        k = len(s) - -(-percent * len(s) // 100) + 1
+        if listed is None or not len(s):
+            return s[:k]
+        keys, counts = listed.value
+        at = np.minimum(np.searchsorted(keys, s), len(keys) - 1)
+        return s[np.argsort(np.where(keys[at] == s, counts[at], 0), kind="stable")[:k]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in ts.slices(batches):
             sets = ts.shingle_sets(*ts.words(*ts.buffers(part.column("text"))), n)
             size, s1, s2 = signatures(sets)
-            prefix = lists_of([s[: len(s) - -(-percent * len(s) // 100) + 1] for s in sets])
+            prefix = lists_of([first(s) for s in sets])
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("t"), pa.array(size), pa.array(s1), pa.array(s2), prefix], ["doc_id", "t", "n_shingles", "s1", "s2", "prefix"])
 
     rows = docs.select(docs["doc_id"], text_hash(docs["text"]).alias("t"), docs["text"].cast("string").alias("text"))
     return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, t long, n_shingles long, s1 long, s2 long, prefix array<long>")
 
 
+def frequent(docs: DataFrame, n: int, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """(shingles in order, counts): what stands often among the texts' first shingles by hash, at most `LISTED` of them.
+
+    A shingle of many texts stands among the first fifth of some of them; listed, it moves to the end of the order.
+    """
+    prefix = light_rows(docs, n, percent).select(F.explode("prefix").alias("h"))
+    rows = prefix.groupBy("h").agg(F.count("*").alias("k")).where(F.col("k") > OFTEN).orderBy(F.desc("k"), "h").limit(LISTED).toPandas()
+    keys, counts = rows["h"].to_numpy(np.int64).view(np.uint64), rows["k"].to_numpy(np.int64)
+    order = np.argsort(keys)
+    return keys[order], counts[order]
+
+
 def whole_sets(docs: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
     """(id, n, cells, shingles) of the representatives (id, low, s1, s2) in `wanted`, from their texts.
 
@@ -111,17 +138,16 @@ def classes(docs: DataFrame, percent: int = 80, n: int = 5) -> DataFrame:
 
 def text_classes(docs: DataFrame, percent: int, n: int) -> DataFrame:
     """`classes` with a hash `t` of each row's text."""
-    light = stored(light_rows(docs, n, percent), "light")
+    light = stored(light_rows(docs, n, percent, frequent(docs, n, percent)), "light")
     full = light.where("n_shingles > 0 and doc_id is not null")
     kinds = full.groupBy("s1", "s2", "n_shingles").agg(F.min("doc_id").alias("low"), F.count("*").alias("copies"))
     kinds = stored(kinds.withColumn("id", F.monotonically_increasing_id()), "kinds")
     blocks = join_classes(full, kinds, ["s1", "s2", "n_shingles"], "copies").where("doc_id = low")
-    blocks = stored(blocks.select("id", F.col("n_shingles").alias("n"), F.explode("prefix").alias("h")), "blocks")
-    meets = blocks.join(blocks.groupBy("h").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("h"), "h", "left_semi")
-    wanted = kinds.join(meets.select("id").distinct(), "id", "left_semi").select("id", "low", "s1", "s2")
+    shared = meeting(blocks.select("id", F.col("n_shingles").alias("n"), F.explode("prefix").alias("h")), "blocks")
+    wanted = kinds.join(shared.select("id").distinct(), "id", "left_semi").select("id", "low", "s1", "s2")
     sets = stored(whole_sets(docs, wanted, n), "whole-sets")
-    found = clusters(blocks, verifier(sets, percent), sets.select("id", "shingles"), "ngram", percent)
-    discard(blocks, sets)
+    found = clusters(shared, verifier(sets, percent), sets.select("id", "shingles"), "ngram", percent)
+    discard(sets)
     member = found.join(kinds, "id")
     named = member.join(member.groupBy("component_id").agg(F.min("low").alias("class")), "component_id").select("id", "class")
     named = stored(kinds.join(named, "id", "left").select("s1", "s2", "n_shingles", "copies", F.coalesce("class", "low").alias("component_id")), "classes")

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cubeforge.llm import textscan as ts
-from cubeforge.llm.common import stored, table
+from cubeforge.llm.common import discard, stored, table
 
 PIECE, SHARD_BYTES = 32, 2 << 20
 
@@ -109,6 +109,7 @@ def repeats(docs: DataFrame, width: int = 200) -> tuple[DataFrame, DataFrame]:
     ctx = stored(ctx.select("row", "c.h", "c.lo", "c.hi", F.expr("substring(raw, cast(c.lo + 1 as int), cast(c.hi - c.lo as int))").alias("bytes")), "contexts")
     distinct = ctx.groupBy("h", F.sha2("bytes", 256).alias("sig")).agg(F.count("*").alias("n"), F.first("bytes").alias("bytes"))
     distinct = stored(distinct, "distinct-contexts")
+    discard(found)
     shared = distinct.groupBy("h").agg(F.count("*").alias("kinds"), F.sum(F.length("bytes")).alias("size")).where("kinds > 1")
     total = shared.agg(F.sum("size")).first()[0] or 0
     shards = max(1, -(-total // SHARD_BYTES))

@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 
 from cubeforge.llm.common import crc_bucket, stored, table
 
-MAX_EXAMPLES, MIN_CHI, MIN_DF, ADDED, K, BLOCK = 20_000, 15.0, 5, 3.0, 15, 64
+MAX_EXAMPLES, MIN_CHI, MIN_DF, ADDED, K, BLOCK = 6_000, 15.0, 5, 3.0, 15, 64
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -42,6 +42,13 @@ def terms(text: str | None) -> Counter:
     return bag
 
 
+def ranges(starts: np.ndarray, t: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The places of the postings of all terms `t`, and each one's query weight."""
+    low, size = starts[t], starts[t + 1] - starts[t]
+    at = np.arange(int(size.sum())) + np.repeat(low - (np.cumsum(size) - size), size)
+    return at, np.repeat(w, size)
+
+
 class Index:
     """Postings by term and by example, with the largest weight of each term in each block of examples."""
 
@@ -91,10 +98,8 @@ class Index:
 
     def nearest(self, v: tuple[np.ndarray, np.ndarray], without: int = -1) -> list[tuple[float, int]]:
         """The K examples with the largest cosine, ties to the smaller number."""
-        bound = np.zeros(self.n_blocks)
-        for t, w in zip(*v, strict=True):
-            part = slice(self.peaks[t], self.peaks[t + 1])
-            bound[self.block[part]] += w * self.peak[part]
+        at, w = ranges(self.peaks, *v)
+        bound = np.bincount(self.block[at], w * self.peak[at], minlength=self.n_blocks)
         score = np.zeros(self.n_blocks * BLOCK)
         dense = np.zeros(len(self.known))
         dense[v[0]] = v[1]
@@ -107,10 +112,8 @@ class Index:
         if 4 * len(left) <= self.n_blocks:
             self.add(score, left, dense)
         else:
-            score[:] = 0
-            for t, w in zip(*v, strict=True):
-                part = slice(self.term[t], self.term[t + 1])
-                score[self.ids[part]] += w * self.x[part]
+            at, w = ranges(self.term, *v)
+            score = np.bincount(self.ids[at], w * self.x[at], minlength=len(score))
         if without >= 0:
             score[without] = 0
         if len(score) > K:
