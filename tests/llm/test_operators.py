@@ -65,20 +65,42 @@ def test_ngram_join_matches_brute_force(spark, place):
     assert got == {d: (len(docs[d]), want[d]) for d in docs}
 
 
-def test_paragraphs_match_brute_force(spark):
-    docs = {r.doc_id: r.text or "" for r in table(spark, SMALL, "documents").collect()}
-    lines = {(d, i): shingles(p) for d, t in docs.items() for i, p in enumerate(t.split("\n")) if len(p.split()) >= 5}
-    gone = {k for k, v in closure(lines, similar).items() if k != v}
-    assert {(r.doc_id, r.line) for r in substring_dedup.removed_lines(table(spark, SMALL, "documents")).collect()} == gone
+def words_of(seed, n):
+    rng = np.random.default_rng(seed)
+    return ["".join(rng.choice(list("abcdefghijklmnop"), 6)) for _ in range(n)]
+
+
+def test_passages_inside_longer_lines_are_cut_once_and_clean_texts_stay(spark):
+    passage = words_of(1, 70)
+    short = " ".join(words_of(2, 9))
+    rows = [(i, " ".join(words_of(100 + i, 80)) + " " + " ".join(passage[:35]) + ("\n" if i % 2 else " ") + " ".join(passage[35:]) + " " + " ".join(words_of(300 + i, 60))) for i in range(6)]
+    rows += [(50 + i, " ".join(words_of(500 + i, 90)) + "\n" + short + "\n" + " ".join(words_of(700 + i, 90))) for i in range(6)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r for r in substring_dedup.dedup_paragraphs(docs).collect()}
+    assert [got[i].n_removed for i in range(6)] == [0, 1, 1, 1, 1, 1]
+    texts = dict(rows)
+    for i in range(1, 6):
+        kept = got[i].text.split()
+        assert len(kept) <= len(texts[i].split()) - 30 and set(kept) <= set(texts[i].split())
+    assert all(got[50 + i].text == texts[50 + i] for i in range(6))
+
+
+def test_rows_that_share_an_id_are_told_apart_by_their_text(spark):
+    a, b = " ".join(words_of(1, 60)), " ".join(words_of(2, 60))
+    docs = spark.createDataFrame([(1, a, 1, 1), (2, a, 2, 2), (2, b, 3, 3), (2, b, 3, 3)], "doc_id long, text string, n_removed int, removed_lines int")
+    got = substring_dedup.dedup_paragraphs(docs).collect()
+    assert sorted(r.text for r in got if r.doc_id == 2) == sorted(["", b, b])
+    kept = sorted((r.doc_id, r.text) for r in ngram_join.keep_one(docs).collect())
+    assert kept == [(1, a), (2, b)]
 
 
 def test_curve_search_recall(spark):
-    rows = {r.vec_id: np.array(r.embedding, float) for r in table(spark, "/root/testdata/check_s", "embeddings").select("vec_id", "embedding").collect() if r.embedding is not None and all(x is not None and np.isfinite(x) for x in r.embedding) and any(r.embedding)}
+    rows = {r.vec_id: np.array(r.embedding, float) for r in table(spark, "/root/testdata/sf0.1", "embeddings").select("vec_id", "embedding").collect() if r.embedding is not None and all(x is not None and np.isfinite(x) for x in r.embedding) and any(r.embedding)}
     ids = np.array(sorted(rows))
     m = np.stack([rows[i] for i in ids])
     hit = n = 0
     got = {}
-    for r in curve_search.op4_curve_search(spark, "/root/testdata/check_s").collect():
+    for r in curve_search.op4_curve_search(spark, "/root/testdata/sf0.1").collect():
         got.setdefault(r.query_id, set()).add(r.vec_id)
     for q in ids[ids % 20 == 0]:
         s = m @ rows[q]
@@ -216,10 +238,33 @@ def test_raking_meets_the_margins():
     assert np.allclose(np.bincount(codes[:, 0], mass), [0.5, 0.5]) and np.allclose(np.bincount(codes[:, 1], mass), [0.3, 0.7])
 
 
+def test_margins_are_met_below_the_cap():
+    rng = np.random.default_rng(4)
+    codes = np.column_stack([rng.integers(0, 3, 60), rng.integers(0, 2, 60), rng.integers(0, 4, 60)])
+    tokens = rng.integers(1, 1000, 60).astype(float)
+    goals = [np.full(k, 1 / k) for k in (3, 2, 4)]
+    _, p = mixing.calibrate(codes, tokens, goals, 0.5)
+    assert p.max() <= 1 and mixing.margin_miss(codes, p * tokens, goals) < 0.01
+
+
 def test_warc_records_refer_to_their_response():
-    kinds = {r[0]: r for r in warc.derive("http://a/", "<p>Hi <a href='/x'>there</a></p><script>no</script>", "2024-01-01T00:00:00Z")}
-    assert kinds["conversion"][2] == kinds["metadata"][2] == kinds["response"][1]
-    assert b"Hi there" in kinds["conversion"][7] and b"no" not in kinds["conversion"][7].split(b"\r\n\r\n")[1]
+    raw = warc.response_of("http://a/ b", "<title>T&amp;x</title><p>Hi <a href='/x?a=1&amp;b'>there</a></p><script>no</script><![foo bar", "2024-01-01T00:00:00Z", {"Server": "s"})
+    headers, http, payload = warc.parse(raw)
+    meta, conversion = warc.derive(raw)
+    assert meta[2] == conversion[2] == headers["WARC-Record-ID"] and meta[4] == warc.digest(payload) == headers["WARC-Payload-Digest"]
+    body = conversion[7].split(b"\r\n\r\n")[1]
+    assert body == b"T&x\nHi there" and conversion[5] == warc.digest(body)
+    assert b"Server: s" in meta[7] and b"/x?a=1&b" in meta[7] and http[0] == "HTTP/1.1 200 OK"
+    assert [r[0] for r in warc.derive(b"")] == ["metadata", "conversion"]
+
+
+def test_span_removal_leaves_the_other_words(spark):
+    item = " ".join(words_of(9, 12))
+    docs = spark.createDataFrame([(1, "One two, " + item.upper() + " three!", 5), (2, "clean text", 6), (3, None, 7)], "doc_id long, text string, _digest int")
+    items = spark.createDataFrame([(1, item)], "item_id long, text string")
+    got = {r.doc_id: r for r in decontamination.decontaminate(docs, items, spans=True).collect()}
+    assert got[1].text == "One two three!" and got[2].text == "clean text" and got[3].text is None and got[1]._digest == 5
+    assert {r.doc_id for r in decontamination.decontaminate(docs, items).collect()} == {2, 3}
 
 
 def test_components_join_chains(spark):
