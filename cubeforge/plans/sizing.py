@@ -9,7 +9,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cubeforge.plans.lattice import AttributeLattice
+from cubeforge.plans.lattice import DETERMINES, AttributeLattice
 from cubeforge.plans.workload import LATTICE
 from cubeforge.sources.star import flat_sql, flatten, table
 
@@ -86,9 +86,21 @@ def dense(node: int, values: dict[str, int], rows: int | None = None) -> int:
     return full if rows is None else min(full, rows)
 
 
-def occupancy(node: int, values: dict[str, int], rows: int) -> int:
-    """Expected cells hit by `rows` uniform throws into the dense product."""
-    cells = float(dense(node, values))
+def bounded_cells(node: int, values: dict[str, int]) -> int:
+    """The dense product with each hierarchy's part capped by the domain of what determines it, so that it grows along derivation."""
+    below = {b for direct in DETERMINES.values() for b in direct}
+
+    def part(a: str) -> int:
+        if node & LATTICE.bit[a]:
+            return values[a]
+        return min(values[a], math.prod(part(b) for b in DETERMINES[a]))
+
+    return math.prod(part(a) for a in LATTICE.names if a not in below)
+
+
+def occupancy(node: int, values: dict[str, int], rows: int, cells: float | None = None) -> int:
+    """Expected cells hit by `rows` uniform throws into the dense product, or into so many `cells`."""
+    cells = float(dense(node, values) if cells is None else cells)
     return max(1, round(-cells * math.expm1(rows * math.log1p(-1 / cells)))) if cells > 1 else int(rows > 0)
 
 
@@ -122,7 +134,7 @@ class SizeBook:
         if node not in self.memo:
             low = max((s for m, s in self.known.items() if LATTICE.derives(m, node)), default=0)
             high = min((s for m, s in self.known.items() if LATTICE.derives(node, m)), default=self.rows)
-            self.memo[node] = max(low, min(high, occupancy(node, self.values, self.rows)))
+            self.memo[node] = max(low, min(high, occupancy(node, self.values, self.rows, bounded_cells(node, self.values))))
         return self.memo[node]
 
 

@@ -1,7 +1,15 @@
+import itertools
+import random
 from fractions import Fraction
 
+import pytest
+
 from cubeforge.plans import worked_example as example
-from cubeforge.plans.search import optimise, select
+from cubeforge.plans.lattice import AttributeLattice
+from cubeforge.plans.search import State, optimise, partition_paths, select
+from cubeforge.plans.sizing import SizeBook
+from cubeforge.plans.theory import cover_exists, min_chain_paths, sat_instance
+from cubeforge.plans.workload import LATTICE, QUERIES, node
 
 
 def test_worked_example_trace_and_winner():
@@ -25,3 +33,52 @@ def test_count_budget_is_met():
     steps = optimise(example.state(), 4, r=2)
     assert steps[-1].maintenance == 4
     assert all(a.maintenance > b.maintenance for a, b in zip(steps, steps[1:]))
+
+
+def random_state(seed: int, kind: str) -> State:
+    """Queries over five attributes; sizes are distinct counts of a small random table, hence monotone."""
+    rng = random.Random(seed)
+    lattice = AttributeLattice({a: () for a in "abcde"})
+    rows = [tuple(rng.randrange(k) for k in (2, 3, 4, 5, 6)) for _ in range(60)]
+    size = lambda n: len({tuple(r[i] for i in range(5) if n >> i & 1) for r in rows})
+    nodes = {rng.randrange(1, 31) for _ in range(7)}
+    return State(lattice, size, [(n, 1) for n in nodes], frozenset(nodes), kind)
+
+
+@pytest.mark.parametrize("kind", ["count", "points"])
+def test_cuts_lose_no_best_score_on_random_lattices(kind):
+    for seed in range(60):
+        s = random_state(seed, kind)
+        cut, whole = select(s, None)[0], select(s, None, prune=False)[0]
+        assert (cut is None) == (whole is None) and (cut is None or cut.score >= whole.score), seed
+
+
+def test_budget_missed_is_said():
+    s = random_state(3, "points")
+    low = max(s.size(q) for q, _ in s.queries) - 1
+    assert not optimise(s, low)[-1].met
+    with pytest.raises(ValueError):
+        optimise(s, low, on_stall="error")
+    assert optimise(random_state(3, "count"), 2)[-1].met
+
+
+def test_guessed_sizes_are_monotone():
+    values, rows = {a: 2 + i % 9 for i, a in enumerate(LATTICE.names)}, 5000
+    known = {node(q): 100 * (i + 1) for i, q in enumerate(QUERIES)}
+    book = SizeBook(known, values, rows)
+    nodes = [*book.known, *(a | b for a in known for b in known)]
+    assert all(book(a) <= book(b) for a in nodes for b in nodes if LATTICE.derives(a, b))
+
+
+def test_chain_covers_are_disjoint_chains():
+    for seed in range(20):
+        s = random_state(seed, "count")
+        for paths in (partition_paths(s), min_chain_paths(s)):
+            assert sorted(c for p in paths for c in p) == sorted(s.cubes)
+            assert all(s.lattice.derives(a, b) for p in paths for a, b in zip(p, p[1:]))
+
+
+def test_formulas_are_satisfiable_exactly_where_a_cover_exists():
+    assert cover_exists(*sat_instance([(1, 2, 3), (-1, -2, -3)], 3)) is not None
+    every = [tuple(s * v for s, v in zip(p, (1, 2, 3))) for p in itertools.product((1, -1), repeat=3)]
+    assert cover_exists(*sat_instance(every, 3)) is None
