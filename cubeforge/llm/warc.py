@@ -101,15 +101,16 @@ def derivatives(responses: DataFrame) -> DataFrame:
     return responses.select("page_id", "response").mapInPandas(run, SCHEMA)
 
 
-def responses_of(pages: DataFrame, date: str = "2024-01-01T00:00:00Z") -> DataFrame:
-    """(page_id, response) of pages without headers of their own: wrapped under a fixed date, as the tables have none."""
+def page_derivatives(pages: DataFrame, date: str = "2024-01-01T00:00:00Z") -> DataFrame:
+    """`derivatives` of pages that have no headers of their own: each is wrapped as a response under a fixed date and read again, in one pass."""
 
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for p in parts:
-            yield pd.DataFrame({"page_id": p["page_id"], "response": [response_of(u or "", h or "", date) for u, h in zip(p["url"], p["html"], strict=True)]})
+            rows = [(i, *r) for i, u, h in zip(p["page_id"], p["url"], p["html"], strict=True) for r in derive(response_of(u or "", h or "", date))]
+            yield pd.DataFrame(rows, columns=[c.split()[0] for c in SCHEMA.split(", ")])
 
-    return pages.select("page_id", "url", "html").mapInPandas(run, "page_id long, response binary")
+    return pages.select("page_id", "url", "html").mapInPandas(run, SCHEMA)
 
 
 def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return derivatives(responses_of(table(spark, sf_dir, "pages"))).withColumn("record_sha256", F.sha2("record", 256)).drop("record")
+    return page_derivatives(table(spark, sf_dir, "pages")).withColumn("record_sha256", F.sha2("record", 256)).drop("record")
