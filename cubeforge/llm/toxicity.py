@@ -101,7 +101,10 @@ class Index:
         at, w = ranges(self.peaks, *v)
         bound = np.bincount(self.block[at], w * self.peak[at], minlength=self.n_blocks)
         score = np.zeros(self.n_blocks * BLOCK)
-        dense = np.zeros(len(self.known))
+        # One buffer for each worker, cleared after use.
+        if not hasattr(self, "buffer"):
+            self.buffer = np.zeros(len(self.known))
+        dense = self.buffer
         dense[v[0]] = v[1]
         order = np.argsort(-bound, kind="stable")
         self.add(score, order[:4], dense)
@@ -114,6 +117,7 @@ class Index:
         else:
             at, w = ranges(self.term, *v)
             score = np.bincount(self.ids[at], w * self.x[at], minlength=len(score))
+        dense[v[0]] = 0
         if without >= 0:
             score[without] = 0
         if len(score) > K:
