@@ -82,16 +82,20 @@ def join_classes(rows: DataFrame, named: DataFrame, keys: list[str], size: str)
     return rows.join(hot, keys).unionByName(cold)
 
 
+def is_forest(e: DataFrame) -> bool:
+    """Whether each node of the distinct edges (u, v) is a root or has one edge, to a root."""
+    ends = e.select(F.col("u").alias("x"), F.lit(1).alias("up"), F.lit(0).alias("root")).unionByName(e.select(F.col("v").alias("x"), F.lit(0).alias("up"), F.lit(1).alias("root")))
+    return ends.groupBy("x").agg(F.sum("up").alias("up"), F.max("root").alias("root")).where("up > 1 or up > 0 and root > 0").agg(F.count("*")).first()[0] == 0
+
+
 def components(edges: DataFrame, label: str) -> DataFrame:
     """(id, component_id) of each node of the undirected edges (a, b), by alternating star contractions.
 
     Each round is one table in the shared folder, which replaces the last one; nothing is collected, and the rounds
-    needed grow with the logarithm of the longest chain. Null ends and loops are ignored.
+    needed grow with the logarithm of the longest chain. Edges that already name roots need none. Null ends and loops are ignored.
     """
     e = stored(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u > v").distinct(), label)
-    mark = lambda d: d.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
-    seen = mark(e)
-    while True:
+    while not is_forest(e):
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u > v").distinct()
@@ -99,14 +103,34 @@ def components(edges: DataFrame, label: str) -> DataFrame:
         small = large.join(low, "u")
         small = small.select(F.col("v").alias("u"), F.col("m").alias("v")).where("u > v").unionByName(low.select("u", F.col("m").alias("v"))).distinct()
         new = stored(small, label)
-        now = mark(new)
         discard(e)
         e = new
-        if now == seen:
-            break
-        seen = now
     ends = e.select(F.col("u").alias("id"), F.col("v").alias("component_id"))
-    return ends.unionByName(ends.select(F.col("component_id").alias("id"), "component_id").distinct())
+    out = ends.unionByName(ends.select(F.col("component_id").alias("id"), "component_id").distinct())
+    out.stored_at = e.stored_at
+    return out
+
+
+def merged(found: DataFrame | None, links: DataFrame, label: str) -> DataFrame:
+    """The components `found` (id, component_id) joined by more links (a, b): only roots and new ids are contracted.
+
+    A component keeps its smallest id as its name. `found` is deleted where links join some of it.
+    """
+    if found is None:
+        return components(links, label)
+    for end in ("a", "b"):
+        named = found.select(F.col("id").alias(end), F.col("component_id").alias("c"))
+        links = links.join(named, end, "left").withColumn(end, F.coalesce("c", end)).drop("c")
+    across = stored(links.where("a <> b").distinct(), f"{label}-across")
+    if across.isEmpty():
+        discard(across)
+        return found
+    roots = components(across, label)
+    moved = found.join(roots.select(F.col("id").alias("component_id"), F.col("component_id").alias("to")), "component_id", "left")
+    new = roots.join(found, "id", "left_anti")
+    out = stored(moved.select("id", F.coalesce("to", "component_id").alias("component_id")).unionByName(new.select("id", "component_id")), f"{label}-found")
+    discard(across, roots, found)
+    return out
 
 
 #: Blocks of at most so many sets are compared pair by pair, larger ones are cut by rare shingles first.
@@ -133,20 +157,18 @@ def clusters(shared: DataFrame, verify: Callable[[DataFrame], DataFrame], sets:
     n - ceil(percent n) + 1 in any order, so no link is lost, and what made the blocks large comes last in this order.
     """
     tables = [shared]
-    links = None
+    found = None
 
     def linked(pairs: DataFrame) -> DataFrame:
-        nonlocal links
         pairs = stored(pairs.distinct(), f"{label}-pairs")
         fresh = stored(verify(pairs), f"{label}-links")
-        discard(pairs)
-        tables.append(fresh)
-        links = fresh if links is None else links.unionByName(fresh)
-        return components(links, label)
+        joined = merged(found, fresh, label)
+        discard(pairs, fresh)
+        return joined
 
     def settle(rows: DataFrame) -> DataFrame:
         """Rows of `rows` (h, id, n) left in mixed blocks after each id met one pivot of one of its blocks, `PIVOTS` times."""
-        found = components(links, label) if links is not None else None
+        nonlocal found
         left = rows
         for turn in range(PIVOTS):
             if found is not None:
@@ -188,6 +210,6 @@ def clusters(shared: DataFrame, verify: Callable[[DataFrame], DataFrame], sets:
         rest = across(left.where(F.col("k") <= SMALL_BLOCK)).unionByName(across(again))
     else:
         rest = across(left)
-    found = stored(linked(rest), f"{label}-found")
+    found = linked(rest)
     discard(*tables)
     return found

@@ -8,7 +8,7 @@ import pandas as pd
 import pytest
 
 from cubeforge.llm import curve_search, decontamination, mixing, ngram_join, recurrent_lm, substring_dedup, suffix_dedup, token_counts, toxicity, warc
-from cubeforge.llm.common import components, table
+from cubeforge.llm.common import components, merged, table
 
 SMALL, MID = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
 
@@ -273,6 +273,14 @@ def test_components_join_chains(spark):
     assert got == {i: 1 for i in range(1, 21)} | {30: 30, 31: 30}
 
 
+def test_more_links_join_found_components(spark):
+    first = spark.createDataFrame([(1, 2), (3, 4), (5, 6)], "a long, b long")
+    more = spark.createDataFrame([(2, 1), (4, 6), (7, 8), (8, 5)], "a long, b long")
+    found = merged(components(first, "first"), more, "more")
+    assert {r.id: r.component_id for r in found.collect()} == {1: 1, 2: 1, 3: 3, 4: 3, 5: 3, 6: 3, 7: 3, 8: 3}
+    assert merged(found, first, "none") is found
+
+
 @pytest.mark.parametrize("empty", [False, True])
 def test_odd_and_empty_tables(spark, empty):
     docs = odd_docs(spark)
