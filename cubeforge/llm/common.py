@@ -140,9 +140,13 @@ PIVOTS = 2
 
 
 def meeting(blocks: DataFrame, label: str) -> DataFrame:
-    """(h, id, n, p) of the blocks (h, id, n) with more than one set; p is the block's smallest id. One shuffle, written once."""
+    """(h, id, n, at, p) of the blocks (h, id, n) with more than one set; p is the block's smallest id. One shuffle, written once.
+
+    `at` is the place of h in the set's order, from 1, where the blocks give it; else 1, which bounds nothing.
+    """
     w = Window.partitionBy("h")
-    rows = blocks.select("h", "id", "n", F.min("id").over(w).alias("p"), F.max("id").over(w).alias("q"))
+    at = F.col("at").cast("long") if "at" in blocks.columns else F.lit(1).cast("long").alias("at")
+    rows = blocks.select("h", "id", "n", at, F.min("id").over(w).alias("p"), F.max("id").over(w).alias("q"))
     return stored(rows.where("p < q").drop("q"), label)
 
 
@@ -167,7 +171,7 @@ def clusters(shared: DataFrame, verify: Callable[[DataFrame], DataFrame], sets:
         return joined
 
     def settle(rows: DataFrame) -> DataFrame:
-        """Rows of `rows` (h, id, n) left in mixed blocks after each id met one pivot of one of its blocks, `PIVOTS` times."""
+        """Rows of `rows` (h, id, n, at) left in mixed blocks after each id met one pivot of one of its blocks, `PIVOTS` times."""
         nonlocal found
         left = rows
         for turn in range(PIVOTS):
@@ -185,15 +189,23 @@ def clusters(shared: DataFrame, verify: Callable[[DataFrame], DataFrame], sets:
         return left
 
     def mixed(rows: DataFrame, found: DataFrame) -> DataFrame:
-        """Rows (h, id, n, c) of the blocks with more than one component, and the block's rows."""
-        named = rows.join(found, "id", "left").select("h", "id", "n", F.coalesce("component_id", "id").alias("c"))
+        """Rows (h, id, n, at, c) of the blocks with more than one component, and the block's rows."""
+        named = rows.join(found, "id", "left").select("h", "id", "n", "at", F.coalesce("component_id", "id").alias("c"))
         several = named.groupBy("h").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count("*").alias("k")).where("lo <> hi").select("h", "k")
         return stored(named.join(several, "h"), f"{label}-mixed")
 
     def across(rows: DataFrame) -> DataFrame:
-        a, b = rows.alias("a"), rows.alias("b")
-        near = (F.col("a.h") == F.col("b.h")) & (F.col("a.c") < F.col("b.c")) & (100 * F.col("a.n") >= percent * F.col("b.n")) & (100 * F.col("b.n") >= percent * F.col("a.n"))
-        return a.join(b, near).select(F.col("a.id").alias("a"), F.col("b.id").alias("b"))
+        """Pairs of a block that can still be similar, the smaller set on the left.
+
+        At the first shingle that two sets share, each has n - at + 1 left, which bounds their overlap. A set whose rest
+        cannot reach the overlap with one of its own size meets no larger one here, so what many unlike sets share makes no pairs.
+        """
+        small = rows.where(f"(100 + {percent}) * (n - at + 1) >= 2 * {percent} * n").alias("a")
+        b = rows.alias("b")
+        rest = F.least(F.col("a.n") - F.col("a.at"), F.col("b.n") - F.col("b.at")) + 1
+        sizes = (F.col("a.n") <= F.col("b.n")) & (100 * F.col("a.n") >= percent * F.col("b.n"))
+        near = (F.col("a.h") == F.col("b.h")) & (F.col("a.c") != F.col("b.c")) & sizes & ((100 + percent) * rest >= percent * (F.col("a.n") + F.col("b.n")))
+        return small.join(b, near).select(F.least("a.id", "b.id").alias("a"), F.greatest("a.id", "b.id").alias("b"))
 
     left = settle(shared)
     large = left.where(F.col("k") > SMALL_BLOCK)
@@ -203,7 +215,7 @@ def clusters(shared: DataFrame, verify: Callable[[DataFrame], DataFrame], sets:
         # A shingle that one member alone has makes no block, but takes its place in the order.
         order = Window.partitionBy("id").orderBy(F.coalesce("f", F.lit(1)), "s")
         first = each.join(often, "s", "left").withColumn("at", F.row_number().over(order)).where(f"at <= n - ceil({percent} * n / 100) + 1 and f is not null")
-        fine = first.select(F.col("s").alias("h"), "id", "n")
+        fine = first.select(F.col("s").alias("h"), "id", "n", "at")
         fine = meeting(fine, f"{label}-fine")
         tables.append(fine)
         again = settle(fine)

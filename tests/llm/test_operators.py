@@ -281,6 +281,22 @@ def test_more_links_join_found_components(spark):
     assert merged(found, first, "none") is found
 
 
+def test_sets_that_share_a_passage_keep_their_links(spark):
+    rng = np.random.default_rng(5)
+    passage = [f"p{i}" for i in range(120)]
+    texts = [" ".join(passage[: 120 - int(rng.integers(0, 8))] + [f"w{k}x{i}" for i in range(int(rng.integers(2, 40)))]) for k in range(60)]
+    sets = [{tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)} for t in texts]
+    root = list(range(60))
+    for a in range(60):
+        for b in range(a):
+            if 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+                x, y = root[a], root[b]
+                root = [min(x, y) if r in (x, y) else r for r in root]
+    assert 1 < len(set(root)) < 60
+    got = {r.doc_id: r.component_id for r in ngram_join.classes(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert got == dict(enumerate(root))
+
+
 @pytest.mark.parametrize("empty", [False, True])
 def test_odd_and_empty_tables(spark, empty):
     docs = odd_docs(spark)
