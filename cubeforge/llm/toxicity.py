@@ -4,7 +4,8 @@ At most `MAX_EXAMPLES` labelled documents are learned from, those with the small
 is bounded. Terms are all words, beginnings of words and marks of repetition of the examples; those that the labels
 depend on (in `MIN_DF` examples or more, half of them toxic, chi-square of at least `MIN_CHI`) weigh `1 + ADDED` times as much.
 Examples are numbered in blocks; a block is left out only if the sum of its terms' maxima cannot reach the nearest `K`,
-so the neighbours are exact; where few blocks can be left out, all postings are added up. Votes are weighted by cosine
+so the neighbours are exact; where few blocks can be left out, all postings are added up. The `FREQUENT` most frequent
+terms are kept as rows over all examples, so that their part is one matrix product for many texts. Votes are weighted by cosine
 and calibrated by a logistic curve fitted on the neighbours of every example, itself left out, in Spark. A text without
 any known term, null or empty, has the share of toxic examples. Without any labels the score is 0; where the examples
 have one class alone, the curve stays at its start.
@@ -24,19 +25,23 @@ from pyspark.sql import functions as F
 from cubeforge.llm.common import crc_bucket, stored, table
 
 MAX_EXAMPLES, MIN_CHI, MIN_DF, ADDED, K, BLOCK = 6_000, 15.0, 5, 3.0, 15, 64
+FREQUENT, TOGETHER = 512, 64
 _WORD = re.compile(r"[^\W\d_]+")
 
 
-def terms(text: str | None) -> Counter:
+def terms(text: str | None) -> dict[str, int]:
     """Words, their beginnings of five and seven letters, and marks for what occurs at least twice or four times."""
-    bag = Counter(_WORD.findall((text or "").lower()))
+    bag = dict(Counter(_WORD.findall((text or "").lower())))
+    get = bag.get
     for w, c in list(bag.items()):
-        for n in (5, 7):
-            if len(w) > n:
-                bag["^" + w[:n]] += c
-    for w, c in list(bag.items()):
-        if c >= 2:
-            bag[w + " 2"] = 1
+        if len(w) > 5:
+            start = "^" + w[:5]
+            bag[start] = get(start, 0) + c
+            if len(w) > 7:
+                start = "^" + w[:7]
+                bag[start] = get(start, 0) + c
+    for w, c in [x for x in bag.items() if x[1] >= 2]:
+        bag[w + " 2"] = 1
         if c >= 4:
             bag[w + " 4"] = 1
     return bag
@@ -91,13 +96,49 @@ class Index:
         self.slope, self.shift = 6.0, -3.0
 
     def vector(self, words: Iterable[str], counts: Iterable[int]) -> tuple[np.ndarray, np.ndarray]:
-        found = [(t, c) for w, c in zip(words, counts, strict=True) if (t := self.known.get(w)) is not None]
-        t, c = np.array([t for t, _ in found], np.int64), np.array([c for _, c in found], float)
+        get = self.known.get
+        t, c = np.array([get(w, -1) for w in words], np.int64), np.array(list(counts), float)
+        t, c = t[t >= 0], c[t >= 0]
         w = (1 + np.log(c)) * self.idf[t]
         return t, w / np.sqrt((w * w).sum()) if len(w) else w
 
-    def nearest(self, v: tuple[np.ndarray, np.ndarray], without: int = -1) -> list[tuple[float, int]]:
-        """The K examples with the largest cosine, ties to the smaller number."""
+    def frequent(self) -> None:
+        """Rows of the frequent terms over all examples, built once in each worker."""
+        df = np.diff(self.term)
+        common = np.argsort(-df, kind="stable")[:FREQUENT]
+        self.place = np.full(len(df), -1, np.int64)
+        self.place[common] = np.arange(len(common))
+        self.rows = np.zeros((len(common), self.n_blocks * BLOCK))
+        for i, t in enumerate(common):
+            part = slice(self.term[t], self.term[t + 1])
+            self.rows[i, self.ids[part]] = self.x[part]
+
+    def nearest_all(self, vectors: Iterable[tuple[np.ndarray, np.ndarray]], without: Iterable[int] | None = None) -> list[list[tuple[float, int]]]:
+        """`nearest` of many vectors, the part of the frequent terms together."""
+        if not hasattr(self, "rows"):
+            self.frequent()
+        vectors = list(vectors)
+        without = [-1] * len(vectors) if without is None else list(without)
+        out = []
+        for at in range(0, len(vectors), TOGETHER):
+            some = vectors[at : at + TOGETHER]
+            q = np.zeros((len(some), len(self.rows)))
+            for i, (t, w) in enumerate(some):
+                p = self.place[t]
+                q[i, p[p >= 0]] = w[p >= 0]
+            base = q @ self.rows
+            out += [self.nearest(v, x, b) for v, x, b in zip(some, without[at:], base, strict=False)]
+        return out
+
+    def nearest(self, v: tuple[np.ndarray, np.ndarray], without: int = -1, base: np.ndarray | None = None) -> list[tuple[float, int]]:
+        """The K examples with the largest cosine, ties to the smaller number; `base` holds the sums over the frequent terms."""
+        if base is not None:
+            rare = self.place[v[0]] < 0
+            t, w = v[0][rare], v[1][rare]
+            # Terms in few examples have as many blocks as postings; then bounds cost more than they save.
+            if (self.term[t + 1] - self.term[t]).sum() <= 8 * (self.peaks[v[0] + 1] - self.peaks[v[0]]).sum():
+                at, w = ranges(self.term, t, w)
+                return self.best(base + np.bincount(self.ids[at], w * self.x[at], minlength=len(base)), without)
         at, w = ranges(self.peaks, *v)
         bound = np.bincount(self.block[at], w * self.peak[at], minlength=self.n_blocks)
         score = np.zeros(self.n_blocks * BLOCK)
@@ -118,6 +159,10 @@ class Index:
             at, w = ranges(self.term, *v)
             score = np.bincount(self.ids[at], w * self.x[at], minlength=len(score))
         dense[v[0]] = 0
+        return self.best(score, without)
+
+    @staticmethod
+    def best(score: np.ndarray, without: int) -> list[tuple[float, int]]:
         if without >= 0:
             score[without] = 0
         if len(score) > K:
@@ -146,12 +191,13 @@ class Index:
             b -= 2.0 * np.mean(p - y)
         self.slope, self.shift = max(a, 0.1), b
 
+    def scores(self, texts: Iterable[str | None]) -> list[tuple[float, list[int]]]:
+        bags = map(terms, texts)
+        found = self.nearest_all(self.vector(b.keys(), b.values()) for b in bags)
+        return [(float(1 / (1 + np.exp(-(self.slope * self.vote(f) + self.shift)))), [i for _, i in f[:3]]) if f else (float(self.bare), []) for f in found]
+
     def score(self, text: str | None) -> tuple[float, list[int]]:
-        bag = terms(text)
-        found = self.nearest(self.vector(bag.keys(), bag.values()))
-        if not found:
-            return float(self.bare), []
-        return float(1 / (1 + np.exp(-(self.slope * self.vote(found) + self.shift)))), [i for _, i in found[:3]]
+        return self.scores([text])[0]
 
 
 def learn(docs: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLES) -> tuple[Index, list[int]]:
@@ -189,7 +235,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLES)
     def votes(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         own, at = shared.value
         for p in parts:
-            found = [own.nearest(own.vector(w, c), at[e]) for w, c, e in zip(p["w"], p["c"], p["e"], strict=True)]
+            found = own.nearest_all((own.vector(w, c) for w, c in zip(p["w"], p["c"], strict=True)), [at[e] for e in p["e"]])
             yield pd.DataFrame({"vote": [own.vote(f) for f in found], "y": p["toxic"].astype(float)})[[len(f) > 0 for f in found]]
 
     # Every example takes part in the calibration; the searches spread over the executors.
@@ -212,7 +258,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, source: DataFrame | None = None
         own, _ = shared.value
         own.slope, own.shift, ids = curve.value
         for p in parts:
-            found = [own.score(t) for t in p["text"]]
+            found = [s for at in range(0, len(p), TOGETHER) for s in own.scores(p["text"].iloc[at : at + TOGETHER])]
             yield p.drop(columns="text").assign(score=[s for s, _ in found], evidence=[[ids[i] for i in e] for _, e in found])
 
     rows = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.sha2("text", 256).alias("digest"), (crc_bucket(F.col("doc_id"), 3) == 1).alias("held_out"))
