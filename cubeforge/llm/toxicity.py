@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from cubeforge.llm.common import crc_bucket, stored, table
 
 MAX_EXAMPLES, MIN_CHI, MIN_DF, ADDED, K, BLOCK = 6_000, 15.0, 5, 3.0, 15, 64
-FREQUENT, TOGETHER = 512, 64
+FREQUENT, TOGETHER = 1024, 64
 _WORD = re.compile(r"[^\W\d_]+")
 
 
