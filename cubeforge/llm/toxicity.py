@@ -239,7 +239,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLES)
             yield pd.DataFrame({"vote": [own.vote(f) for f in found], "y": p["toxic"].astype(float)})[[len(f) > 0 for f in found]]
 
     # Every example takes part in the calibration; the searches spread over the executors.
-    fitted = full.mapInPandas(votes, "vote double, y double").orderBy("vote", "y").toPandas()
+    fitted = full.mapInPandas(votes, "vote double, y double").toPandas().sort_values(["vote", "y"], ignore_index=True)
     if fitted["y"].nunique() == 2:
         index.fit(fitted["vote"].to_numpy(), fitted["y"].to_numpy())
     index.fitted = len(fitted)
