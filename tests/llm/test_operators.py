@@ -165,6 +165,28 @@ def test_toxicity_calibrates_on_every_example(spark):
     assert len(ids) > 2000 and index.fitted == len(ids)
 
 
+def test_suffix_order_sorts_by_the_first_bytes():
+    rng = np.random.default_rng(0)
+    for _ in range(100):
+        width, n = int(rng.integers(1, 30)), int(rng.integers(1, 400))
+        raw = rng.integers(97, 97 + int(rng.integers(1, 4)), n).astype(np.uint8)
+        order, rank = suffix_dedup.suffix_order(raw, width)
+        start = [raw[i : i + width].tobytes() for i in range(n)]
+        assert [start[i] for i in order] == sorted(start)
+        assert rank.tolist() == [sorted(start).index(w) for w in start]
+
+
+def test_toxicity_neighbours_of_many_texts_are_those_of_each():
+    rng = np.random.default_rng(4)
+    bags = [Counter(f"w{int(i)}" for i in rng.zipf(1.2, 60) if i < 5000) for _ in range(900)]
+    index = toxicity.Index([(list(b), list(b.values())) for b in bags], [int(i % 3 == 0) for i in range(900)])
+    vectors = [index.vector(b.keys(), b.values()) for b in bags[:150]]
+    many = index.nearest_all(vectors, range(150))
+    each = [index.nearest(v, i) for i, v in enumerate(vectors)]
+    assert all(np.allclose([s for s, _ in a], [s for s, _ in b]) for a, b in zip(many, each, strict=True))
+    assert sum([i for _, i in a] != [i for _, i in b] for a, b in zip(many, each, strict=True)) == 0
+
+
 def test_suffix_dedup_matches_brute_force(spark):
     docs = [(r.doc_id, (r.text or "").encode()) for r in table(spark, SMALL, "documents").collect()]
     docs += [(9001, b"ab" * 300), (9002, b"x" * 450), (9003, docs[0][1][:260] + b"!"), (9003, b"")]
