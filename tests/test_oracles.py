@@ -45,3 +45,30 @@ def test_query_equals_its_sql(spark, duck, name):
 
 def test_every_sql_has_a_query():
     assert set(core.oracle_sql()) <= set(core.queries())
+
+
+def fewer_tables(tmp_path):
+    """The smallest tables with a log of one query type (w05, of which nothing else derives) and a fact of one line status."""
+    import pathlib
+
+    con = duckdb.connect()
+    for t in TABLES.split():
+        rows = {"events": "where cast(json_extract_string(props, '$.k') as int) % 17 = 4", "lineitem": "where l_linestatus = (select min(l_linestatus) from lineitem)"}.get(t, "")
+        con.sql(f"create view {t} as select * from '{PLACE}/{t}.parquet'")
+        con.sql(f"copy (select * from {t} {rows}) to '{pathlib.Path(tmp_path) / t}.parquet' (format parquet)")
+    return str(tmp_path)
+
+
+@pytest.mark.parametrize("name", ["closures", "derives_edges", "fn_bit", "fn_array", "dag_reduced", "dag6_paths"])
+def test_queries_follow_their_tables(spark, tmp_path, name):
+    """Queries that once made their rows up: the result changes with the table."""
+    place = fewer_tables(tmp_path)
+    whole, less = (sorted(map(tuple, core.queries()[name](spark, p).collect()), key=str) for p in (PLACE, place))
+    assert whole != less
+    if name in ("closures", "fn_bit", "fn_array"):
+        assert [r[0] for r in less] == ["w05"] and len(whole) == 17
+
+
+@pytest.mark.parametrize("name", ["closures", "derives_edges", "fn_array", "answering_cube_q"])
+def test_moved_query_equals_its_sql(spark, duck, name):
+    test_query_equals_its_sql(spark, duck, name)
