@@ -2,7 +2,7 @@
 
 Each curve projects the vectors by its own random rotation onto `DIMS` axes, shifts them, and orders them by Hilbert
 key; Spark range-partitions that order, whose ranks cut it into blocks. A query meets its own block and as many blocks on
-each side as a sample of queries needs: the exact neighbours of `SAMPLE` queries are found in one scan, their blocks
+each side as a sample of queries needs, in lanes of several blocks: the exact neighbours of `SAMPLE` queries are found in one scan, their blocks
 tell the recall of every window, and the cheapest window with a recall of `AIM` is taken. Where no window is cheaper than
 one that holds the whole order, all rows are compared on one curve. Blocks are bounded, so memory is; only queries are
 copied to neighbouring blocks. The hits of all curves are merged and ranked by the exact inner product in double
@@ -23,6 +23,8 @@ from pyspark.sql import functions as F
 from cubeforge.llm.common import stored, table
 
 CURVES, DIMS, BITS, BLOCK, SAMPLE, AIM = 8, 8, 6, 1500, 200, 0.95
+#: Lanes of blocks that a window is scanned in, and the blocks that a lane holds at most, which bounds a task's memory.
+LANES, WIDEST = 8, 32
 
 
 def hilbert(x: np.ndarray, bits: int = BITS) -> np.ndarray:
@@ -82,6 +84,11 @@ def window(own: np.ndarray, near: np.ndarray, blocks: int) -> tuple[int, int]:
     return best[1], best[2]
 
 
+def lane_width(side: int, blocks: int) -> int:
+    """Blocks scanned together: a window's hits are merged in a lane, so that a query gets one list from each lane and not from each block."""
+    return min(-(-min(2 * side + 1, blocks) // LANES), WIDEST)
+
+
 def search(vectors: DataFrame, every: int = 20, k: int = 20) -> DataFrame:
     """(query_id, rank, vec_id, score) for the rows whose vec_id is divisible by `every`."""
     e = F.transform("embedding", lambda x: x.cast("double"))
@@ -156,29 +163,34 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20) -> DataFrame:
         place = lambda ids, v: np.column_stack([blocks_of(key, ids, cuts) for _, key in keys(ids, v)])
         curves, side = window(place(q, vq), place(rep, np.array([x[2] for x in pairs])), blocks)
 
+    width = max(lane_width(side, blocks), 1)
+    lanes = -(-blocks // width)
+
     def dealt(rows: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for p in rows:
             for c, key in keys(p["vec_id"].to_numpy(), np.stack(p["v"].to_numpy())):
                 if c == curves:
                     break
-                at = blocks_of(key, p["vec_id"].to_numpy(), cuts)
-                yield p[["vec_id", "v"]].assign(block=at, asks=False)
+                at = blocks_of(key, p["vec_id"].to_numpy(), cuts) - c * blocks
+                yield p[["vec_id", "v"]].assign(block=c * lanes + at // width, asks=False)
                 ask = p["asks"].to_numpy()
-                for step in range(-side, side + 1):
-                    to = at + step
-                    ok = ask & (to >= c * blocks) & (to < (c + 1) * blocks)
+                low, high = np.maximum(at - side, 0) // width, np.minimum(at + side, blocks - 1) // width
+                for step in range(int((high - low).max()) + 1 if len(p) else 0):
+                    ok = ask & (low + step <= high)
                     if ok.any():
-                        yield p.loc[ok, ["vec_id", "v"]].assign(block=to[ok], asks=True)
+                        yield p.loc[ok, ["vec_id", "v"]].assign(block=c * lanes + (low + step)[ok], asks=True)
 
     def scan(p: pd.DataFrame) -> pd.DataFrame:
         ask = p["asks"].to_numpy()
         ids, v = p["vec_id"].to_numpy(), np.stack(p["v"].to_numpy())
-        found = [top_hits(ids[ask][i : i + 500], v[ask][i : i + 500], ids[~ask], v[~ask]) for i in range(0, int(ask.sum()), 500)]
+        q, a, own_ids, own_v = ids[ask], v[ask], ids[~ask], v[~ask]
+        many = max(1, 500 * BLOCK // max(len(own_ids), 1))
+        found = [top_hits(q[i : i + many], a[i : i + many], own_ids, own_v) for i in range(0, len(q), many)]
         return pd.concat(found) if found and (~ask).any() else pd.DataFrame({"q": [], "rep": [], "score": []}).astype({"q": "int64", "rep": "int64"})
 
     near = own.mapInPandas(dealt, "vec_id long, v array<double>, block long, asks boolean").groupBy("block").applyInPandas(scan, "q long, rep long, score double")
     near = near.groupBy("q", "rep").agg(F.max("score").alias("score"))
-    # All found pairs are few for a query (at most curves x (k + 1) x blocks of a window); expand copies, drop the query, rank exactly.
+    # All found pairs are few for a query (at most curves x (k + 1) x lanes of a window); expand copies, drop the query, rank exactly.
     lists = near.groupBy("q").agg(F.slice(F.sort_array(F.collect_list(F.struct("score", (-F.col("rep")).alias("m"))), asc=False), 1, 2 * k + 2).alias("l"))
     cand = lists.select("q", F.explode("l").alias("c")).select("q", (-F.col("c.m")).alias("rep"))
     cand = cand.join(own.select(F.col("vec_id").alias("q"), F.col("v").alias("a")), "q").join(own.select(F.col("vec_id").alias("rep"), F.col("v").alias("b")), "rep")
