@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cubeforge.llm.common import crc_bucket, stored, table
+from cubeforge.llm.common import crc_bucket, discard, stored, table
 
 MAX_EXAMPLES, MIN_CHI, MIN_DF, ADDED, K, BLOCK = 6_000, 15.0, 5, 3.0, 15, 64
 FREQUENT, TOGETHER = 1024, 64
@@ -243,6 +243,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_examples: int = MAX_EXAMPLES)
     if fitted["y"].nunique() == 2:
         index.fit(fitted["vote"].to_numpy(), fitted["y"].to_numpy())
     index.fitted = len(fitted)
+    discard(full)
     # The scoring reads the same broadcast, as each one costs disk on every executor.
     index.shared = shared
     return index, [heads[i][0] for i in order]
@@ -262,7 +263,9 @@ def toxicity(docs: DataFrame, labels: DataFrame, source: DataFrame | None = None
             yield p.drop(columns="text").assign(score=[s for s, _ in found], evidence=[[ids[i] for i in e] for _, e in found])
 
     rows = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.sha2("text", 256).alias("digest"), (crc_bucket(F.col("doc_id"), 3) == 1).alias("held_out"))
-    return rows.mapInPandas(run, "doc_id long, digest string, held_out boolean, score double, evidence array<long>")
+    out = rows.mapInPandas(run, "doc_id long, digest string, held_out boolean, score double, evidence array<long>")
+    out.broadcasts = (shared, curve)
+    return out
 
 
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -271,5 +274,10 @@ def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    scored = toxicity(docs, labels).where("score >= 0.7").select(F.col("doc_id").alias("_id"), F.col("digest").alias("_d")).distinct()
+    """The rows of `docs` that score below 0.7. The marked rows are stored, so that the examples leave the disks before texts move."""
+    found = toxicity(docs, labels)
+    scored = found.where("score >= 0.7").select(F.col("doc_id").alias("_id"), F.col("digest").alias("_d")).distinct()
+    scored = stored(scored, "toxic")
+    for shared in found.broadcasts:
+        shared.destroy()
     return docs.join(scored, docs["doc_id"].eqNullSafe(scored["_id"]) & F.sha2("text", 256).eqNullSafe(scored["_d"]), "left_anti")
