@@ -19,13 +19,17 @@ from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cubeforge.llm.common import crc_bucket, discard, stored, table
+from cubeforge.llm import textscan as ts
+from cubeforge.llm.common import arrow_rows, crc_bucket, discard, stored, table
 
 MAX_EXAMPLES, MIN_CHI, MIN_DF, ADDED, K, BLOCK = 6_000, 15.0, 5, 3.0, 15, 64
 FREQUENT, TOGETHER = 1024, 64
+#: So many rows go to a Python worker at a time where other stages have filled the executor.
+SENT = 500
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -255,19 +259,26 @@ def toxicity(docs: DataFrame, labels: DataFrame, source: DataFrame | None = None
     index, ids = learn(docs if source is None else source, labels)
     shared, curve = index.shared, spark.sparkContext.broadcast((index.slope, index.shift, ids))
 
-    def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, _ = shared.value
         own.slope, own.shift, ids = curve.value
-        for p in parts:
-            found = [s for at in range(0, len(p), TOGETHER) for s in own.scores(p["text"].iloc[at : at + TOGETHER])]
-            yield p.drop(columns="text").assign(score=[s for s, _ in found], evidence=[[ids[i] for i in e] for _, e in found])
+        return scored(own, ids, batches)
 
-    rows = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.sha2("text", 256).alias("digest"), (crc_bucket(F.col("doc_id"), 3) == 1).alias("held_out"))
-    out = rows.mapInPandas(run, "doc_id long, digest string, held_out boolean, score double, evidence array<long>")
+    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string").alias("text"), F.sha2("text", 256).alias("digest"), (crc_bucket(F.col("doc_id"), 3) == 1).alias("held_out"))
+    out = rows.mapInArrow(run, "doc_id long, digest string, held_out boolean, score double, evidence array<long>")
     out.broadcasts = (shared, curve)
     return out
 
 
+def scored(index: Index, ids: list[int], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The rows of `batches` (doc_id, text, digest, held_out) with score and evidence; only a slice's texts are Python strings at a time."""
+    for part in ts.slices(batches):
+        texts = part.column("text")
+        found = [s for at in range(0, len(texts), TOGETHER) for s in index.scores(texts.slice(at, TOGETHER).to_pylist())]
+        score, evidence = pa.array([s for s, _ in found], pa.float64()), pa.array([[ids[i] for i in e] for _, e in found], pa.list_(pa.int64()))
+        yield pa.RecordBatch.from_arrays([*(part.column(c) for c in ("doc_id", "digest", "held_out")), score, evidence], ["doc_id", "digest", "held_out", "score", "evidence"])
+
+
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
     return out.select("doc_id", "held_out", "score", (F.col("score") >= 0.7).cast("int").alias("predicted"), "evidence")
@@ -276,8 +287,9 @@ def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of `docs` that score below 0.7. The marked rows are stored, so that the examples leave the disks before texts move."""
     found = toxicity(docs, labels)
-    scored = found.where("score >= 0.7").select(F.col("doc_id").alias("_id"), F.col("digest").alias("_d")).distinct()
-    scored = stored(scored, "toxic")
+    marked = found.where("score >= 0.7").select(F.col("doc_id").alias("_id"), F.col("digest").alias("_d")).distinct()
+    with arrow_rows(docs.sparkSession, SENT):
+        marked = stored(marked, "toxic")
     for shared in found.broadcasts:
         shared.destroy()
-    return docs.join(scored, docs["doc_id"].eqNullSafe(scored["_id"]) & F.sha2("text", 256).eqNullSafe(scored["_d"]), "left_anti")
+    return docs.join(marked, docs["doc_id"].eqNullSafe(marked["_id"]) & F.sha2("text", 256).eqNullSafe(marked["_d"]), "left_anti")
